@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+from . import language_id as op9
+from . import quality_rules as op8
 from . import substring_dedup as op5
 
-QUERIES = {"op5_substring_dedup": op5.op5_substring_dedup}
-SQL = {"op5_substring_dedup": op5.OP5_SQL}
+QUERIES = {"op5_substring_dedup": op5.op5_substring_dedup, "op8_quality_rules": op8.op8_quality_rules, "op9_language_id": op9.op9_language_id}
+SQL = {"op5_substring_dedup": op5.OP5_SQL, "op8_quality_rules": op8.OP8_SQL}
