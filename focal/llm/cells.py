@@ -42,15 +42,12 @@ def unpack(data: bytes) -> bytes:
 
 def pack_keys(keys: np.ndarray) -> bytes:
     """Sorted 56-bit keys, by byte plane: the upper planes hardly cost anything."""
-    planes = keys.view(np.uint8).reshape(-1, 8)[:, :7].T
-    return zstandard.ZstdCompressor(level=1).compress(np.ascontiguousarray(planes).tobytes())
+    parts = keys.view(np.uint8).reshape(-1, 8)[:, :7].T
+    return zstandard.ZstdCompressor(level=1).compress(np.ascontiguousarray(parts).tobytes())
 
 
 def unpack_keys(data: bytes) -> np.ndarray:
-    planes = np.frombuffer(unpack(data), np.uint8).reshape(7, -1)
-    out = np.zeros((planes.shape[1], 8), np.uint8)
-    out[:, :7] = planes.T
-    return out.view(np.uint64).ravel()
+    return planes(unpack(data))
 
 
 def pack_docs(ids: np.ndarray, lengths: np.ndarray, raw: bytes, extra: np.ndarray | None = None) -> bytes:
@@ -166,5 +163,16 @@ def saved(frame: DataFrame, spark=None) -> DataFrame:
     return spark.read.schema(frame.schema).parquet(at)
 
 
-def partitions(spark, n: int) -> int:
-    return max(1, n)
+def two_frames(data: bytes) -> tuple[bytes, bytes]:
+    """The contents of two packed parts that follow each other."""
+    first = zstandard.ZstdDecompressor().decompressobj()
+    head = first.decompress(data)
+    return head, unpack(first.unused_data)
+
+
+def planes(whole: bytes) -> np.ndarray:
+    """Keys from their byte planes."""
+    parts = np.frombuffer(whole, np.uint8).reshape(7, -1)
+    out = np.zeros((parts.shape[1], 8), np.uint8)
+    out[:, :7] = parts.T
+    return out.view(np.uint64).ravel()
