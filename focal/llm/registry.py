@@ -5,6 +5,7 @@ from __future__ import annotations
 from . import decontaminate as op4
 from . import html_extract as op1
 from . import language_id as op9
+from . import line_dedup as op10
 from . import ngram_join as op7
 from . import quality_knn as op3
 from . import quality_rules as op8
@@ -12,5 +13,7 @@ from . import substring_dedup as op5
 
 QUERIES = {"op1_html_extraction": op1.op1_html_extraction, "op3_quality_knn": op3.op3_quality_knn, "op4_decontamination": op4.op4_decontamination,
     "op5_substring_dedup": op5.op5_substring_dedup, "op7_ngram_join": op7.op7_ngram_join,
-    "op8_quality_rules": op8.op8_quality_rules, "op9_language_id": op9.op9_language_id}
+    "op8_quality_rules": op8.op8_quality_rules, "op9_language_id": op9.op9_language_id,
+    "op10_line_dedup": op10.op10_line_dedup,
+}
 SQL = {"op4_decontamination": op4.OP4_SQL, "op5_substring_dedup": op5.OP5_SQL, "op7_ngram_join": op7.OP7_SQL, "op8_quality_rules": op8.OP8_SQL}
