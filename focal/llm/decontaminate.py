@@ -8,11 +8,13 @@ words agree and its slots are consistent: equal slot values of the item meet equ
 values of the document, and different ones different ones.  So a question with other
 numbers or names is caught, a sentence of the same shape with unrelated fillers is not.
 
-Before windows are built, documents are reduced to those that hold an anchor word (of
-every item window its longest plain word): a necessary condition, so nothing is lost.
-The anchors are literals of the plan while the benchmark has at most ``MAX_ITEMS``
-items; beyond, or if a window has no plain word, that step is left out.  The window
-table is broadcast while it has at most ``MAX_WINDOWS`` rows, else joined by shuffle.
+Document windows are only built where they can match: every item window has an anchor,
+its longest pair of neighbouring plain words, and a window is cut around each occurrence
+of an anchor, at the anchor's place in the item's window.  That is a necessary condition,
+so nothing is lost.  The anchors are literals of the plan while there are at most
+``MAX_ANCHORS``, beyond they are joined like the windows; a window without such a pair is
+tried at every place.  The window table is broadcast while it has at most
+``MAX_WINDOWS`` rows, else joined by shuffle.
 
 Defined cases: null or empty texts and items match nothing; items with fewer than
 ``MIN_PLAIN`` plain words in every window match nothing; null ids of documents are
@@ -25,12 +27,15 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from . import cells as C
+
 WIDTH = 13
 MIN_PLAIN = 5
-MAX_ITEMS = 10_000
+MAX_ANCHORS = 20_000
 MAX_WINDOWS = 200_000
 #: Unit words.
 UNITS = "km m cm mm kg g mg lb oz l ml h hr hrs hour hours min minute minutes s sec second seconds day days week weeks month months year years usd eur dollar dollars euro euros cent cents mile miles foot feet inch inches percent".split()
+PLAIN_WORD = r"^\p{L}+$"
 SLOTS = ("<num>", "<unit>", "<name>")
 
 
@@ -55,29 +60,44 @@ def _kind(words: Column, plain: Column, i: Column) -> Column:
     )
 
 
-def canonical(rows: DataFrame, text: str) -> DataFrame:
-    """rows plus ``__plain`` and ``__canon``, arrays of equal length."""
-    # explode of one element: a step that the optimizer doesn't fold into the next, which reads the array word by word
-    step = lambda frame, name, value: frame.select("*", F.explode(F.array(value)).alias(name))
-    words = step(rows, "__words", _words(F.col(text)))
-    plain = step(words, "__plain", F.transform("__words", _plain))
-    return step(plain, "__canon", F.transform("__plain", lambda _, i: _kind(F.col("__words"), F.col("__plain"), i))).drop("__words", text)
+def _step(frame: DataFrame, name: str, value: Column) -> DataFrame:
+    """A column by explode of one element: the optimizer doesn't fold it into the next step, which reads the array word by word."""
+    return frame.select("*", F.explode(F.array(value)).alias(name))
+
 
+def words_of(rows: DataFrame, text: str) -> DataFrame:
+    """rows plus ``__words`` and ``__plain``, arrays of equal length."""
+    return _step(_step(rows, "__words", _words(F.col(text))), "__plain", F.transform("__words", _plain)).drop(text)
 
-def _windows(rows: DataFrame, lengths: Column, keep: list[str]) -> DataFrame:
-    """One row per window: keep, ``at`` (first word, from 0), ``canon`` and ``plain`` (its words), ``h``."""
-    spots = F.flatten(F.transform(lengths, lambda n: F.when(F.size("__canon") >= n, F.transform(F.sequence(F.lit(0), F.greatest(F.size("__canon") - n, F.lit(0))), lambda i: F.struct(i.alias("at"), n.alias("n")))).otherwise(F.array().cast("array<struct<at:int,n:int>>"))))
-    cut = rows.select(*keep, F.transform(spots, lambda s: F.struct(s["at"].alias("at"), F.slice("__canon", s["at"] + 1, s["n"]).alias("canon"), F.slice("__plain", s["at"] + 1, s["n"]).alias("plain"))).alias("__w"))
-    flat = cut.select(*keep, F.inline("__w"))
-    return flat.withColumn("h", F.xxhash64("canon"))
+
+def canonical(rows: DataFrame, text: str) -> DataFrame:
+    """words_of() plus ``__canon``."""
+    return _step(words_of(rows, text), "__canon", F.transform("__plain", lambda _, i: _kind(F.col("__words"), F.col("__plain"), i)))
 
 
 def item_windows(benchmark: DataFrame, width: int = WIDTH, id_col: str = "item_id", text_col: str = "text") -> DataFrame:
-    """(item_id, canon, plain, h, n): the windows that have enough plain words."""
-    rows = canonical(benchmark.select(F.col(id_col).alias("item_id"), F.col(text_col).alias("__text")), "__text")
-    own = F.array(F.least(F.lit(width), F.size("__canon")))
-    found = _windows(rows.where(F.size("__canon") > 0), own, ["item_id"])
-    return found.where(F.size(F.filter("canon", lambda w: ~w.isin(*SLOTS) & (w != ""))) >= MIN_PLAIN).withColumn("n", F.size("canon"))
+    """(item_id, n, canon, plain, h): the windows that have enough plain words; n is their length."""
+    rows = canonical(benchmark.select(F.col(id_col).alias("item_id"), F.col(text_col).alias("__text")), "__text").where(F.size("__canon") > 0)
+    sized = rows.withColumn("n", F.least(F.lit(width), F.size("__canon")))
+    spots = sized.select("*", F.explode(F.sequence(F.lit(1), F.size("__canon") - F.col("n") + 1)).alias("__at"))
+    found = spots.select("item_id", "n", F.slice("__canon", F.col("__at"), F.col("n")).alias("canon"), F.slice("__plain", F.col("__at"), F.col("n")).alias("plain"))
+    return found.where(F.size(F.filter("canon", lambda w: ~w.isin(*SLOTS) & (w != ""))) >= MIN_PLAIN).withColumn("h", F.xxhash64("canon"))
+
+
+def anchored(items: DataFrame) -> DataFrame:
+    """items plus ``anchor`` and ``offset``: the longest pair of neighbouring plain words of each window (of equal ones the first); null without one.
+
+    Any choice gives the same matches; long pairs are rare in texts.
+    """
+    pair = lambda i: F.struct(-(F.length(F.get("canon", i)) + F.length(F.get("canon", i + 1))).alias("size"), i.alias("offset"), F.concat_ws(" ", F.get("canon", i), F.get("canon", i + 1)).alias("anchor"))
+    fine = F.filter(F.sequence(F.lit(0), F.size("canon") - 2), lambda i: F.get("canon", i).rlike(PLAIN_WORD) & F.get("canon", i + 1).rlike(PLAIN_WORD))
+    best = F.array_min(F.transform(fine, pair))
+    return _step(items, "__best", best).select(*items.columns, F.col("__best.anchor").alias("anchor"), F.col("__best.offset").alias("offset"))
+
+
+def _pairs(words: str) -> Column:
+    """Each word and the next, joined by a space."""
+    return F.zip_with(words, F.slice(words, F.lit(2), F.greatest(F.size(words), F.lit(1))), lambda a, b: F.concat(a, F.lit(" "), b))
 
 
 def consistent(theirs: Column, ours: Column, canon: Column) -> Column:
@@ -89,24 +109,32 @@ def consistent(theirs: Column, ours: Column, canon: Column) -> Column:
     return (F.size(F.array_distinct(a)) == n) & (F.size(F.array_distinct(b)) == n)
 
 
-def hits(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, id_col: str = "doc_id", text_col: str = "text", keep: list[str] | None = None) -> DataFrame:
-    """(keep..., item_id, at): every consistent window match."""
-    keep = [id_col] if keep is None else keep
-    items = item_windows(benchmark, width)
-    shape = items.agg(F.count(F.lit(1)).alias("rows"), F.countDistinct("item_id").alias("items"), F.collect_set("n").alias("lengths")).first()  # lengths: at most width values
+def hits(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id_col, item_id, at): every consistent window match; at is the window's first word, from 0."""
     rows = docs.where(F.col(text_col).isNotNull())
-    if shape["items"] <= MAX_ITEMS:
-        longest = F.aggregate("canon", F.lit(""), lambda best, w: F.when(w.rlike(r"^\p{L}+$") & (F.length(w) > F.length(best)), w).otherwise(best))
-        anchors = [r[0] for r in items.select(longest.alias("a")).distinct().collect()]
-        if "" not in anchors:
-            rows = rows.where(F.arrays_overlap(F.split(F.lower(text_col), r"[^\p{L}\p{N}]+"), F.array(*map(F.lit, anchors)) if anchors else F.array().cast("array<string>")))
-    lengths = F.array(*map(F.lit, sorted(shape["lengths"]))) if shape["lengths"] else F.array().cast("array<int>")
-    theirs = items.select("item_id", F.col("canon").alias("i_canon"), F.col("plain").alias("i_plain"), F.col("h").alias("i_h"))
+    items = C.saved(anchored(item_windows(benchmark, width)))
+    shape = items.agg(F.count(F.lit(1)).alias("rows"), F.countDistinct("anchor").alias("anchors"), F.count(F.when(F.col("anchor").isNull(), 1)).alias("bare")).first()
+    few = shape["anchors"] <= MAX_ANCHORS
+    anchors = [r[0] for r in items.select("anchor").where("anchor is not null").distinct().collect()] if few else []
+    listed = F.array(*map(F.lit, anchors)) if anchors else F.array().cast("array<string>")
+    if few and not shape["bare"]:
+        rows = _step(rows, "__w", F.split(F.lower(text_col), r"[^\p{L}\p{N}]+")).where(F.arrays_overlap(_pairs("__w"), listed)).drop("__w")
+    plain = words_of(rows, text_col)
+    spots = F.transform(_pairs("__plain"), lambda p, i: F.struct(i.alias("spot"), p.alias("word")))
+    theirs = items.select("item_id", "n", "offset", F.coalesce("anchor", F.lit("")).alias("anchor"), F.col("canon").alias("i_canon"), F.col("plain").alias("i_plain"), F.col("h").alias("i_h"))
+    if shape["bare"]:  # windows without any plain word to look up are tried at every word
+        bare = F.transform("__plain", lambda _, i: F.struct(i.alias("spot"), F.lit("").alias("word")))
+        spots = F.concat(spots, bare)
+        theirs = theirs.withColumn("offset", F.coalesce("offset", F.lit(0)))
+    elif few:
+        spots = F.filter(spots, lambda x: x["word"].isin(anchors)) if anchors else F.slice(spots, 1, 0)
     if shape["rows"] <= MAX_WINDOWS:
         theirs = F.broadcast(theirs)
-    found = _windows(canonical(rows, text_col), lengths, keep)
-    match = (F.col("h") == F.col("i_h")) & (F.col("canon") == F.col("i_canon"))
-    return found.join(theirs, match).where(consistent(F.col("i_plain"), F.col("plain"), F.col("canon"))).select(*keep, "item_id", "at")
+    met = plain.select(id_col, "__words", "__plain", F.inline(spots)).join(theirs, F.col("word") == F.col("anchor")).withColumn("at", F.col("spot") - F.col("offset")).where((F.col("at") >= 0) & (F.col("at") + F.col("n") <= F.size("__plain")))
+    canon = F.transform(F.sequence(F.col("at"), F.col("at") + F.col("n") - 1), lambda i: _kind(F.col("__words"), F.col("__plain"), i))
+    cut = met.select(id_col, "item_id", "at", "i_canon", "i_plain", "i_h", F.slice("__plain", F.col("at") + 1, F.col("n")).alias("plain"), F.explode(F.array(canon)).alias("canon"))
+    match = (F.xxhash64("canon") == F.col("i_h")) & (F.col("canon") == F.col("i_canon"))
+    return cut.where(match).where(consistent(F.col("i_plain"), F.col("plain"), F.col("canon"))).select(id_col, "item_id", "at")
 
 
 def mark(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
