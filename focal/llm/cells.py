@@ -23,10 +23,9 @@ from pyspark.sql import functions as F
 
 from . import vectext as V
 
-BLOCK_HASHES = 2_000_000
 SLICE_BYTES = 4_000_000
 CHUNK_CHARS = 16_000_000
-BUCKET_HASHES = 2_000_000
+BUCKET_HASHES = 1_000_000
 DOCS = "chunk int, kind int, block int, bucket int, id long, data binary"
 CELLS = DOCS
 NO_ID = 2**63 - 1  # rows without an id: after all others, equal to none that has one

@@ -114,7 +114,7 @@ def _sets(parts, width: int):
     docs.ids, docs.begin, docs.lengths, docs.extra = docs.extra[keep].view(np.int64), docs.begin[keep], docs.lengths[keep], docs.extra[keep]
     order = np.argsort(docs.ids)
     docs.ids, docs.begin, docs.lengths = docs.ids[order], docs.begin[order], docs.lengths[order]
-    for k, (a, b) in enumerate(docs.blocks(2 * C.SLICE_BYTES)):
+    for k, (a, b) in enumerate(docs.blocks(C.SLICE_BYTES)):
         yield k, docs.ids[a:b], shingles(*docs.join(a, b), width)
 
 

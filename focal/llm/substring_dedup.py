@@ -81,7 +81,7 @@ def _unique(one: np.ndarray, two: np.ndarray, buckets: int):
 def _emit(width: int, buckets: int):
     def on_chunk(chunk, _, parts):
         docs = C.Documents(parts)
-        for k, (a, b) in enumerate(docs.blocks(C.SLICE_BYTES * 2)):
+        for k, (a, b) in enumerate(docs.blocks(C.SLICE_BYTES)):
             _, _, _, one, two = _windows(docs, a, b, width)
             if len(one):
                 key, at, _ = _unique(one, two, buckets)
@@ -124,7 +124,7 @@ def _judge(batches):
 def _apply(width: int, buckets: int, with_text: bool):
     def on_chunk(chunk, answers, parts):
         docs = C.Documents(parts)
-        for k, (a, b) in enumerate(docs.blocks(C.SLICE_BYTES * 2)):
+        for k, (a, b) in enumerate(docs.blocks(C.SLICE_BYTES)):
             counts, first, at, one, two = _windows(docs, a, b, width)
             total = int(counts.sum())
             edge = np.zeros(total + 1, np.int32)
