@@ -29,3 +29,13 @@ def components(links: DataFrame) -> DataFrame:
         if not changed:
             return now
     raise RuntimeError("components did not settle")
+
+
+def extend(groups: DataFrame, links: DataFrame) -> DataFrame:
+    """groups (node, comp) with more links: only the components that the new links touch are labelled again."""
+    known = lambda c: groups.select(F.col("node").alias(f"{c}_node"), F.col("comp").alias(f"{c}_comp"))
+    lifted = C.saved(links.join(known("a"), F.col("a") == F.col("a_node"), "left").join(known("b"), F.col("b") == F.col("b_node"), "left").select("a", "b", F.coalesce("a_comp", "a").alias("x"), F.coalesce("b_comp", "b").alias("y")))
+    tops = components(lifted.select(F.col("x").alias("a"), F.col("y").alias("b"))).select(F.col("node").alias("top"), F.col("comp").alias("new"))
+    ends = lifted.select(F.col("a").alias("node"), F.col("x").alias("comp")).union(lifted.select(F.col("b").alias("node"), F.col("y").alias("comp")))
+    every = groups.unionByName(ends).distinct()
+    return C.saved(every.join(tops, F.col("comp") == F.col("top"), "left").select("node", F.coalesce("new", "comp").alias("comp")).distinct())

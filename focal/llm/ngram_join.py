@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 
 from . import cells as C
 from . import vectext as V
-from .components import components
+from .components import components, extend
 
 BLOCK = 64
 DIGEST = "doc_id long, n_shingles long, node long, side long"
@@ -302,7 +302,7 @@ def similar_groups(docs: DataFrame, width: int = 3, percent: int = 90, id_col: s
     done = seen.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
     later = compare(open_.where("not sure").join(done, ["a", "b"], "left_anti"), active).where(is_link).select("a", "b")
     more = C.saved(later.union(open_.where("sure").select("a", "b")))
-    final = components(links.union(more)) if more.limit(1).count() else joined
+    final = extend(joined, more) if more.limit(1).count() else joined
 
     ids = digest.groupBy("node").agg(F.min("doc_id").alias("least"))
     groups = ids.join(final, "node", "left").select("node", "least", F.coalesce("comp", "node").alias("comp"))
