@@ -142,8 +142,8 @@ def main_text(html: str | None) -> tuple[str, float]:
     for e in texts:
         if e is not None:
             own[e[0]] += sum(map(len, e[1].split()))
-    # parts named like noise stay if they hold paragraphs and most of what is not noise by itself
-    whole, prose = own[:], [t in ("p", "h1", "article", "main") for t in tags]
+    # parts named like noise stay if they hold a main heading or an article and most of what is not noise by itself
+    whole, prose = own[:], [t in ("h1", "article", "main") for t in tags]
     for k in range(n - 1, 0, -1):
         if noise[k] < 2:
             whole[parent[k]] += whole[k]
