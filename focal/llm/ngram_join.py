@@ -89,10 +89,13 @@ def _to_chunks(width: int, chunks: int):
         for batch in batches:
             ids = batch.column(0).fill_null(C.NO_ID).to_numpy()
             raw, offsets = V.text_bytes(batch.column(1))
-            for a, b in V.row_slices(np.diff(offsets), 4 * C.SLICE_BYTES):
+            nodes, sizes = np.zeros(len(ids), np.uint64), np.zeros(len(ids), np.int64)
+            for a, b in V.row_slices(np.diff(offsets), C.SLICE_BYTES):
                 sets = shingles(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], width)
-                node, _ = set_hash(sets)
-                full = np.flatnonzero(np.array([len(s) for s in sets]))
+                nodes[a:b], sizes[a:b] = set_hash(sets)[0], [len(s) for s in sets]
+                del sets
+            for a, b in V.row_slices(np.diff(offsets), 4 * C.SLICE_BYTES):
+                node, full = nodes[a:b], np.flatnonzero(sizes[a:b])
                 order = full[np.lexsort((ids[a:b][full], node[full]))]
                 order = order[np.concatenate([[True], node[order][1:] != node[order][:-1]])] if len(order) else order
                 chunk = (((node[order] >> np.uint64(32)) * np.uint64(chunks)) >> np.uint64(32)).astype(np.int64)
