@@ -105,6 +105,28 @@ class MetricTree:
         found = self.range(saved(radius))
         return Search(ranked(refine(self.os, found.refined, radius.select("qid", "q", "r"), broadcast=False), k), found.refined.union(probes).distinct(), found.per_query, found.nodes, found.touched)
 
+    def slim(self) -> MetricTree:
+        """One pass of overlap reduction: a leaf's farthest entries move to a sibling leaf that covers them already.
+
+        Ancestors keep covering them (siblings share the parent), and the leaf they leave gets a smaller radius.
+        """
+        leaf = self.nodes.join(self.entries.select("node").distinct(), "node", "left_semi").select("node", "parent", "rep", "radius")
+        here = leaf.select(F.col("node").alias("from"), F.col("parent").alias("p1"), F.col("radius").alias("r1"))
+        far = self.entries.select("oid", F.col("node").alias("from"), "d").join(here, "from").where((F.col("d") == F.col("r1")) & (F.col("d") > 0))
+        met = far.join(leaf, F.col("p1").eqNullSafe(F.col("parent")) & (F.col("node") != F.col("from"))).join(self.os.df.select("oid", "payload"), "oid")
+        near = met.withColumn("dd", self.os.distance(F.col("payload"), F.col("rep"))).where(F.col("dd") <= F.col("radius"))
+        best = saved(near.groupBy("oid").agg(F.min(F.struct(F.col("dd").alias("d"), "node")).alias("b")).select("oid", F.col("b.node").alias("to"), F.col("b.d").alias("to_d")))
+        rest = [c for c in self.entries.columns if c not in ("oid", "node", "d")]
+        entries = saved(self.entries.join(best, "oid", "left").select("oid", F.coalesce("to", "node").alias("node"), F.coalesce("to_d", "d").alias("d"), *rest))
+        size = entries.groupBy(F.col("node").alias("l")).agg(F.max("d").alias("lr"), F.count(F.lit(1)).alias("ln"))
+        was = leaf.select(F.col("node").alias("w"))
+        nodes = self.nodes.join(was, F.col("node") == F.col("w"), "left").join(size, F.col("node") == F.col("l"), "left")
+        radius = F.when(F.col("w").isNull(), F.col("radius")).otherwise(F.coalesce("lr", F.lit(0.0)))
+        count = F.when(F.col("w").isNull(), F.col("n")).otherwise(F.coalesce("ln", F.lit(0)))
+        shrunk = saved(nodes.select("level", "node", "parent", "rep", radius.alias("radius"), "d_parent", count.alias("n")))
+        tree = MetricTree(self.os, shrunk, entries, self.depth, self.built + met.count())
+        return tree if self.coords is None else MetricTree(self.os, shrunk, entries.select("oid", "node", "d"), self.depth, tree.built).with_foci(self.coords)
+
     def bloat(self) -> DataFrame:
         """(level, nodes, mean_overlap): how many sibling balls an entry's node meets on average; 0 is a tree without overlap."""
         a = self.nodes.select("level", "parent", "node", "rep", "radius")
