@@ -26,11 +26,11 @@ class FractalFit:
 
 
 def pair_distances(os: ObjectSet, sample: int) -> DataFrame:
-    """Positive distances of all pairs of a bounded sample (least md5('d' || oid))."""
+    """Positive distances, to 9 digits, of all pairs of a bounded sample (least md5('d' || oid))."""
     few = os.df.select("oid", "payload").orderBy(F.md5(F.concat(F.lit("d"), F.col("oid").cast("string"))), "oid").limit(sample)
     a = F.broadcast(few.select(F.col("oid").alias("a"), F.col("payload").alias("p")))  # at most `sample` rows
     b = few.select(F.col("oid").alias("b"), F.col("payload").alias("q")).repartition(max(1, sample // 64))
-    return b.join(a, F.col("a") < F.col("b")).select(os.distance(F.col("p"), F.col("q")).alias("d")).where("d > 0")
+    return b.join(a, F.col("a") < F.col("b")).select(F.round(os.distance(F.col("p"), F.col("q")), 9).alias("d")).where("d > 0")
 
 
 def _fit(points: DataFrame) -> FractalFit:
@@ -52,10 +52,11 @@ def pair_curve(os: ObjectSet, sample: int = 2000, q_lo: float = 0.002, q_hi: flo
             radii = [float(r) for r in range(int(min(first, lo)), max(int(hi), int(first) + 1) + 1)]
         else:
             radii = [lo * (hi / lo) ** (i / (steps - 1)) for i in range(steps)] if lo > 0 else []
-        counts = d.agg(F.count(F.lit(1)).alias("n"), *(F.count(F.when(F.col("d") <= r, 1)).alias(f"n{i}") for i, r in enumerate(radii))).first()
+        counts = d.agg(F.count(F.lit(1)).alias("n"), *(f(F.when(F.col("d") <= r, F.col("d"))).alias(f"{n}{i}") for i, r in enumerate(radii) for f, n in ((F.count, "n"), (F.max, "r")))).first()
     finally:
         d.unpersist()
-    rows = [(r, counts[f"n{i}"] / counts["n"]) for i, r in enumerate(radii) if counts[f"n{i}"]]
+    # shares belong to the greatest attained distance within each radius: lattices would bend the curve otherwise
+    rows = sorted({(counts[f"r{i}"], counts[f"n{i}"] / counts["n"]) for i in range(len(radii)) if counts[f"n{i}"]})
     curve = os.df.sparkSession.createDataFrame(rows, "r double, share double")
     return curve.withColumn("x", F.log("r")).withColumn("y", F.log("share"))
 

@@ -83,10 +83,10 @@ def _axioms(objects: str, metric: str) -> str:
 
 def _dimension_pairs() -> str:
     return f"""WITH s AS (SELECT * FROM ({_vec(16)}) ORDER BY {HEX.format(salt='d', oid='oid')}, oid LIMIT 300),
-      d AS MATERIALIZED (SELECT {_dist('l2', 'a.p', 'b.p')} AS d FROM s a JOIN s b ON a.oid < b.oid WHERE {_dist('l2', 'a.p', 'b.p')} > 0),
+      d AS MATERIALIZED (SELECT d FROM (SELECT round({_dist('l2', 'a.p', 'b.p')}, 9) AS d FROM s a JOIN s b ON a.oid < b.oid) WHERE d > 0),
       b AS (SELECT quantile_cont(d, 0.002) AS lo, quantile_cont(d, 0.2) AS hi, count(*) AS n FROM d),
       r AS (SELECT lo * pow(hi / lo, i / 11.0) AS r, n FROM b, range(0, 12) t(i)),
-      c AS (SELECT r, (SELECT count(*) FROM d WHERE d.d <= r.r) / n::DOUBLE AS share FROM r)
+      c AS (SELECT DISTINCT (SELECT max(d.d) FROM d WHERE d.d <= r.r) AS r, (SELECT count(*) FROM d WHERE d.d <= r.r) / n::DOUBLE AS share FROM r)
       SELECT round(regr_slope(ln(share), ln(r)), 4) AS d2, round(regr_intercept(ln(share), ln(r)), 4) AS intercept, round(min(r), 6) AS r_lo, round(max(r), 6) AS r_hi FROM c WHERE share > 0"""
 
 
