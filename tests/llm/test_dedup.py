@@ -193,3 +193,29 @@ def test_line_dedup(spark, docs, none, monkeypatch):
     out = line_dedup.dedup_lines(docs, drop_emptied=True)
     assert out.columns == docs.columns and [r[0] for r in out.where("doc_id in (72, 75)").select("doc_id").collect()] == [75]
     assert out.where(F.col("text").isNotNull() & (F.col("n_chars") != F.length("text"))).count() == 0
+
+
+def test_line_dedup_finds_what_is_similar_by_edits_alone(spark):
+    rnd, rows, want = random.Random(6), [], set()
+    for n in (4, 5, 6, 8, 12, 25, 40, 80):
+        for _ in range(4):
+            base = sentence(rnd, n)
+            rows.append(base)
+            for _ in range(3):
+                w = list(base)
+                for _ in range(max(1, len(base) // 25)):
+                    i = rnd.randrange(len(w))
+                    w[i : i + 1] = rnd.choice(["", "q", w[i] + "x"])
+                line = " ".join("".join(w).split())
+                if 10 * edit(base, line) <= max(len(base), len(line)):
+                    want.add(len(rows))
+                    rows.append(line)
+            if n >= 25:  # whole words replaced
+                w = base.split()
+                for i in rnd.sample(range(n), n // 16):
+                    w[i] = rnd.choice(["olo", "uvu", "ipi"])
+                if 10 * edit(base, " ".join(w)) <= len(base):
+                    want.add(len(rows))
+                    rows.append(" ".join(w))
+    frame = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
+    assert len(want) > 60 and want <= {r["doc_id"] for r in line_dedup.dedup_lines(frame, count_col="gone_lines").where("gone_lines > 0").collect()}
