@@ -219,3 +219,12 @@ def test_line_dedup_finds_what_is_similar_by_edits_alone(spark):
                     rows.append(" ".join(w))
     frame = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
     assert len(want) > 60 and want <= {r["doc_id"] for r in line_dedup.dedup_lines(frame, count_col="gone_lines").where("gone_lines > 0").collect()}
+
+
+def test_line_dedup_of_lines_with_few_words(spark):
+    body = "a line of its own that only this document and its copy hold"
+    texts = [f"{body}\nAnd ornd.\n***\n今日は良い天気ですね", f"{body}\nAnd ornd.\n***\n今日は良い天気ですね", "and  ORND!\nother", "other\n***", "--", None]
+    frame = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: r["text"] for r in line_dedup.dedup_lines(frame).collect()}
+    assert got == {0: texts[0], 1: "***", 2: "other", 3: "***", 4: "--", 5: None}
+    assert {r["doc_id"] for r in line_dedup.dedup_lines(frame, drop_emptied=True).collect()} == {0, 2, 4, 5}
