@@ -3,13 +3,15 @@
 Words of benchmark items and documents are canonicalised one to one: numbers, units
 after a number, and capitalised words inside a sentence become typed placeholders, the
 rest is lower-cased without outer punctuation.  Windows of ``WIDTH`` canonical words (a
-shorter item is one window of its own length) are joined by hash; a hit counts if the
-words agree and its slots are consistent: equal slot values of the item meet equal
+shorter item is one window of its own length) are compared; a capitalised word that begins
+a text or a sentence may be a name or not, so it meets an equal word as a literal and any
+other capitalised word as a name.  A hit counts if the words agree, ``MIN_PLAIN`` of them
+literally, and its slots are consistent: equal slot values of the item meet equal
 values of the document, and different ones different ones.  So a question with other
 numbers or names is caught, a sentence of the same shape with unrelated fillers is not.
 
 Document windows are only built where they can match: every item window has an anchor,
-its longest pair of neighbouring plain words, and a window is cut around each occurrence
+its longest pair of neighbouring plain words (none that may be a name), and a window is cut around each occurrence
 of an anchor, at the anchor's place in the item's window.  That is a necessary condition,
 so nothing is lost.  The anchors are literals of the plan while there are at most
 ``MAX_ANCHORS``, beyond they are joined like the windows; a window without such a pair is
@@ -48,6 +50,10 @@ def _plain(word: Column) -> Column:
     return F.lower(F.regexp_replace(word, r"^[^\p{L}\p{N}]+|[^\p{L}\p{N}%]+$", ""))
 
 
+def _capital(word: Column) -> Column:
+    return word.rlike(r"^\p{Lu}")
+
+
 def _kind(words: Column, plain: Column, i: Column) -> Column:
     """Canonical form of the word at i (0-based)."""
     p = F.get(plain, i)
@@ -76,12 +82,12 @@ def canonical(rows: DataFrame, text: str) -> DataFrame:
 
 
 def item_windows(benchmark: DataFrame, width: int = WIDTH, id_col: str = "item_id", text_col: str = "text") -> DataFrame:
-    """(item_id, n, canon, plain, h): the windows that have enough plain words; n is their length."""
+    """(item_id, n, canon, plain, caps): the windows that have enough plain words; n is their length."""
     rows = canonical(benchmark.select(F.col(id_col).alias("item_id"), F.col(text_col).alias("__text")), "__text").where(F.size("__canon") > 0)
     sized = rows.withColumn("n", F.least(F.lit(width), F.size("__canon")))
     spots = sized.select("*", F.explode(F.sequence(F.lit(1), F.size("__canon") - F.col("n") + 1)).alias("__at"))
-    found = spots.select("item_id", "n", F.slice("__canon", F.col("__at"), F.col("n")).alias("canon"), F.slice("__plain", F.col("__at"), F.col("n")).alias("plain"))
-    return found.where(F.size(F.filter("canon", lambda w: ~w.isin(*SLOTS) & (w != ""))) >= MIN_PLAIN).withColumn("h", F.xxhash64("canon"))
+    found = spots.select("item_id", "n", F.slice("__canon", F.col("__at"), F.col("n")).alias("canon"), F.slice("__plain", F.col("__at"), F.col("n")).alias("plain"), F.transform(F.slice("__words", F.col("__at"), F.col("n")), _capital).alias("caps"))
+    return found.where(F.size(F.filter("canon", lambda w: ~w.isin(*SLOTS) & (w != ""))) >= MIN_PLAIN)
 
 
 def anchored(items: DataFrame) -> DataFrame:
@@ -90,7 +96,7 @@ def anchored(items: DataFrame) -> DataFrame:
     Any choice gives the same matches; long pairs are rare in texts.
     """
     pair = lambda i: F.struct(-(F.length(F.get("canon", i)) + F.length(F.get("canon", i + 1))).alias("size"), i.alias("offset"), F.concat_ws(" ", F.get("canon", i), F.get("canon", i + 1)).alias("anchor"))
-    fine = F.filter(F.sequence(F.lit(0), F.size("canon") - 2), lambda i: F.get("canon", i).rlike(PLAIN_WORD) & F.get("canon", i + 1).rlike(PLAIN_WORD))
+    fine = F.filter(F.sequence(F.lit(0), F.size("canon") - 2), lambda i: F.get("canon", i).rlike(PLAIN_WORD) & F.get("canon", i + 1).rlike(PLAIN_WORD) & ~F.get("caps", i) & ~F.get("caps", i + 1))
     best = F.array_min(F.transform(fine, pair))
     return _step(items, "__best", best).select(*items.columns, F.col("__best.anchor").alias("anchor"), F.col("__best.offset").alias("offset"))
 
@@ -100,9 +106,23 @@ def _pairs(words: str) -> Column:
     return F.zip_with(words, F.slice(words, F.lit(2), F.greatest(F.size(words), F.lit(1))), lambda a, b: F.concat(a, F.lit(" "), b))
 
 
-def consistent(theirs: Column, ours: Column, canon: Column) -> Column:
+LITERAL, SLOT, BLANK, OTHER = range(4)
+
+
+def _how() -> Column:
+    """How each word of a window meets the item's."""
+
+    def one(i: Column) -> Column:
+        ours, theirs = F.get("canon", i), F.get("i_canon", i)
+        name = F.get("caps", i) & F.get("i_caps", i) & ~ours.isin("<num>", "<unit>") & ~theirs.isin("<num>", "<unit>")
+        return F.when(ours == theirs, F.when(ours.isin(*SLOTS), SLOT).when(ours == "", BLANK).otherwise(LITERAL)).when(name, SLOT).otherwise(OTHER)
+
+    return F.transform(F.sequence(F.lit(0), F.col("n") - 1), one)
+
+
+def consistent(theirs: Column, ours: Column, how: Column) -> Column:
     """Slot values map one to one."""
-    at = F.filter(F.sequence(F.lit(0), F.size(canon) - 1), lambda i: F.get(canon, i).isin(*SLOTS))
+    at = F.filter(F.sequence(F.lit(0), F.size(how) - 1), lambda i: F.get(how, i) == SLOT)
     a, b = F.transform(at, lambda i: F.get(theirs, i)), F.transform(at, lambda i: F.get(ours, i))
     both = F.transform(at, lambda i: F.concat_ws("\x01", F.get(theirs, i), F.get(ours, i)))
     n = F.size(F.array_distinct(both))
@@ -121,7 +141,7 @@ def hits(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, id_col: str
         rows = _step(rows, "__w", F.split(F.lower(text_col), r"[^\p{L}\p{N}]+")).where(F.arrays_overlap(_pairs("__w"), listed)).drop("__w")
     plain = words_of(rows, text_col)
     spots = F.transform(_pairs("__plain"), lambda p, i: F.struct(i.alias("spot"), p.alias("word")))
-    theirs = items.select("item_id", "n", "offset", F.coalesce("anchor", F.lit("")).alias("anchor"), F.col("canon").alias("i_canon"), F.col("plain").alias("i_plain"), F.col("h").alias("i_h"))
+    theirs = items.select("item_id", "n", "offset", F.coalesce("anchor", F.lit("")).alias("anchor"), F.col("canon").alias("i_canon"), F.col("plain").alias("i_plain"), F.col("caps").alias("i_caps"))
     if shape["bare"]:  # windows without any plain word to look up are tried at every word
         bare = F.transform("__plain", lambda _, i: F.struct(i.alias("spot"), F.lit("").alias("word")))
         spots = F.concat(spots, bare)
@@ -132,9 +152,10 @@ def hits(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, id_col: str
         theirs = F.broadcast(theirs)
     met = plain.select(id_col, "__words", "__plain", F.inline(spots)).join(theirs, F.col("word") == F.col("anchor")).withColumn("at", F.col("spot") - F.col("offset")).where((F.col("at") >= 0) & (F.col("at") + F.col("n") <= F.size("__plain")))
     canon = F.transform(F.sequence(F.col("at"), F.col("at") + F.col("n") - 1), lambda i: _kind(F.col("__words"), F.col("__plain"), i))
-    cut = met.select(id_col, "item_id", "at", "i_canon", "i_plain", "i_h", F.slice("__plain", F.col("at") + 1, F.col("n")).alias("plain"), F.explode(F.array(canon)).alias("canon"))
-    match = (F.xxhash64("canon") == F.col("i_h")) & (F.col("canon") == F.col("i_canon"))
-    return cut.where(match).where(consistent(F.col("i_plain"), F.col("plain"), F.col("canon"))).select(id_col, "item_id", "at")
+    caps = F.transform(F.slice("__words", F.col("at") + 1, F.col("n")), _capital)
+    cut = met.select(id_col, "item_id", "at", "n", "i_canon", "i_plain", "i_caps", caps.alias("caps"), F.slice("__plain", F.col("at") + 1, F.col("n")).alias("plain"), F.explode(F.array(canon)).alias("canon"))
+    match = _step(cut, "how", _how()).where(~F.array_contains("how", OTHER) & (F.size(F.filter("how", lambda x: x == LITERAL)) >= MIN_PLAIN))
+    return match.where(consistent(F.col("i_plain"), F.col("plain"), F.col("how"))).select(id_col, "item_id", "at")
 
 
 def mark(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -170,6 +170,21 @@ def test_decontamination(spark, docs, none):
     assert decontaminate.mark(none, bench).count() == 0
 
 
+def test_decontamination_of_names_that_begin_sentences(spark):
+    bench = spark.createDataFrame([(1, "Tom has 3 apples. Ann gives him 5 apples. Tom eats 2 apples. How many apples does Tom have left?"), (2, "Maria walks to the big market every day")], "item_id long, text string")
+    texts = {
+        0: "Bob has 4 apples. Eve gives him 6 apples. Bob eats 1 apples. How many apples does Bob have left?",
+        1: "As told before. Jonas walks to the big market every day",
+        2: "yesterday Jonas walks to the big market every day",
+        3: "he walks to the big market every day",
+        4: "Bob has 4 apples. Eve gives him 6 apples. Eve eats 1 apples. How many apples does Ida have left?",
+        5: "Bob has 4 apples. Eve gives him 6 apples. Bob eats 1 apples, so how many apples does Bob have left?",
+    }
+    rows = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    got = {r["doc_id"]: r["first_item"] for r in decontaminate.mark(rows, bench).collect()}
+    assert got == {0: 1, 1: 2, 2: 2, 3: None, 4: None, 5: 1}
+
+
 def test_decontamination_has_no_python(spark, docs):
     bench = spark.createDataFrame([(1, " ".join(WORDS[:20]))], "item_id long, text string")
     plan = decontaminate.mark(docs, bench)._jdf.queryExecution().executedPlan().toString()
