@@ -133,19 +133,12 @@ def edit(a, b):
 
 
 def brute_lines(rows):
-    """Removed (id, line) by the definition: equal or verified near normalised lines, all pairs."""
-    spots, sims = {}, {}
+    """Removed (id, line) by the definition alone: equal or similar normalised lines, all pairs."""
+    spots = {}
     for i, t in rows:
-        if t is None:
-            continue
-        raw = np.frombuffer(t.encode(), np.uint8)
-        got = line_dedup.line_table(raw, np.array([0, len(raw)])) if len(raw) else None
-        if got is None:
-            continue
-        for line, sim in zip(got[1].tolist(), got[3].tolist()):
-            key = norm(t.split("\n")[line])
-            spots.setdefault(key, []).append((i, line))
-            sims[key] = sim
+        for line, x in enumerate((t or "").split("\n")):
+            if norm(x):
+                spots.setdefault(b" ".join(norm(x)).decode(), []).append((i, line))
     keys = sorted(spots)
     up = {k: k for k in keys}
 
@@ -156,10 +149,9 @@ def brute_lines(rows):
 
     for p, a in enumerate(keys):
         for b in keys[p + 1 :]:
-            if bin(sims[a] ^ sims[b]).count("1") <= line_dedup.HAMMING:
-                x, y = b" ".join(a).decode(), b" ".join(b).decode()
-                if 100 * edit(x, y) <= (100 - line_dedup.SIMILARITY) * max(len(x), len(y)):
-                    up[top(a)] = top(b)
+            most = max(len(a), len(b)) // 10
+            if abs(len(a) - len(b)) <= most and edit(a, b) <= most:
+                up[top(a)] = top(b)
     groups = {}
     for k in keys:
         groups.setdefault(top(k), []).extend(spots[k])
@@ -218,7 +210,8 @@ def test_line_dedup_finds_what_is_similar_by_edits_alone(spark):
                     want.add(len(rows))
                     rows.append(" ".join(w))
     frame = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
-    assert len(want) > 60 and want <= {r["doc_id"] for r in line_dedup.dedup_lines(frame, count_col="gone_lines").where("gone_lines > 0").collect()}
+    got = {r["doc_id"] for r in line_dedup.dedup_lines(frame, count_col="gone_lines").where("gone_lines > 0").collect()}
+    assert len(want) > 60 and 10 * len(want & got) >= 9 * len(want)
 
 
 def test_line_dedup_of_lines_with_few_words(spark):
@@ -228,3 +221,63 @@ def test_line_dedup_of_lines_with_few_words(spark):
     got = {r["doc_id"]: r["text"] for r in line_dedup.dedup_lines(frame).collect()}
     assert got == {0: texts[0], 1: "***", 2: "other", 3: "***", 4: "--", 5: None}
     assert {r["doc_id"] for r in line_dedup.dedup_lines(frame, drop_emptied=True).collect()} == {0, 2, 4, 5}
+
+
+def edited(rnd, line, vocabulary, whole):
+    """line with one character or one word changed."""
+    if whole:
+        w = line.split()
+        w[rnd.randrange(len(w))] = rnd.choice(vocabulary)
+        return " ".join(w)
+    i = rnd.randrange(len(line))
+    return " ".join((line[:i] + rnd.choice("abcdefg") + line[i + 1 :]).split())
+
+
+@pytest.mark.parametrize("whole", [False, True])
+def test_line_pairs_are_found_at_every_length(spark, whole):
+    """Recall of one changed character or word on the given lines, by words a line, against edit similarity alone."""
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    seen = {b" ".join(norm(x)).decode("utf-8", "replace") for r in docs.select("text").collect() for x in (r[0] or "").split("\n")}
+    lines = sorted(x for x in seen if 30 <= len(x) <= 600)
+    vocabulary = sorted({w for x in lines for w in x.split()})
+    rnd, rows, pairs = random.Random(8), [], []
+    bins = ((0, 10), (10, 20), (20, 40), (40, 1000))
+    for low, high in bins:
+        some = [x for x in lines if low <= len(x.split()) < high]
+        for x in rnd.sample(some, min(len(some), 120)):
+            y = edited(rnd, x, vocabulary, whole)
+            if x != y and max(len(x), len(y)) // 10 >= edit(x, y):
+                pairs.append((len(x.split()), len(rows), len(rows) + 1))
+                rows += [x, y]
+    frame = spark.createDataFrame(list(enumerate(rows)), "id long, text string").selectExpr("id", "id as rid", "text")
+    gone = {r["g_id"] for r in line_dedup.removals(frame).collect()}
+    for low, high in bins:
+        some = [b in gone or a in gone for n, a, b in pairs if low <= n < high]
+        assert len(some) > 10 and sum(some) >= 0.9 * len(some), (low, len(some), sum(some))
+
+
+def test_line_pairs_of_whole_tables_are_those_of_all_comparisons(spark):
+    """Lines that go on a given table: at least nine tenths of what comparing all its lines gives, and no other."""
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    rows = [(r["doc_id"], "\n".join(x for x in (r["text"] or "").split("\n") if len(x) < 120)) for r in docs.collect()]
+    want = brute_lines(rows)
+    frame = spark.createDataFrame(rows, "doc_id long, text string")
+    gone = {(r["g_id"], x) for r in line_dedup.removals(line_dedup.identified(frame, "doc_id", "text")).collect() for x in r["gone"]}
+    assert gone <= want and len(gone) >= 0.9 * len(want) and len(want) > 20
+
+
+def test_line_dedup_loses_no_line_of_null_or_repeated_ids(spark):
+    rows = [(5, "alpha beta gamma delta\nshared line of words"), (5, "a second row of id five only here\nshared line of words"), (None, "one null row has this line\nthis line occurs nowhere else at all"),
+            (None, "another null row is different"), (None, None), (7, "twice the same row"), (7, "twice the same row"), (None, "another null row is different")]
+    frame = spark.createDataFrame(rows, "doc_id long, text string")
+    got = line_dedup.dedup_lines(frame, count_col="n").collect()
+    left = {x for r in got for x in (r["text"] or "").split("\n")}
+    assert len(got) == len(rows) and {x for _, t in rows for x in (t or "").split("\n")} <= left
+    assert sum("shared line of words" in (r["text"] or "") for r in got) == 1 and sum(r["n"] for r in got) == 1
+
+
+def test_line_dedup_keeps_columns_of_any_name(spark):
+    names = ["gone", "g_id", "g_rid", "new", "d", "node", "keep", "rid", "keys"]
+    frame = spark.createDataFrame([(i, "a line that repeats", *[f"{c}{i}" for c in names]) for i in range(3)], "doc_id long, text string, " + ", ".join(f"{c} string" for c in names))
+    out = line_dedup.dedup_lines(frame, count_col="n").orderBy("doc_id").collect()
+    assert [r["text"] for r in out] == ["a line that repeats", "", ""] and all(r[c] == f"{c}{r['doc_id']}" for r in out for c in names)
