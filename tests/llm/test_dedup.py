@@ -281,3 +281,16 @@ def test_line_dedup_keeps_columns_of_any_name(spark):
     frame = spark.createDataFrame([(i, "a line that repeats", *[f"{c}{i}" for c in names]) for i in range(3)], "doc_id long, text string, " + ", ".join(f"{c} string" for c in names))
     out = line_dedup.dedup_lines(frame, count_col="n").orderBy("doc_id").collect()
     assert [r["text"] for r in out] == ["a line that repeats", "", ""] and all(r[c] == f"{c}{r['doc_id']}" for r in out for c in names)
+
+
+def test_alignment_is_an_upper_bound_of_the_edit_distance():
+    rnd = random.Random(9)
+    for _ in range(300):
+        x = sentence(rnd, rnd.randint(1, 30))
+        w = x.split()
+        for _ in range(rnd.randint(0, 5)):
+            i = rnd.randrange(len(w) + 1)
+            w[i : i + rnd.randint(0, 2)] = rnd.choice([[], ["new"], [(w + ["z"])[i] + "s"], ["two", "more"]])
+        y = " ".join(w)
+        assert line_dedup.alignment_cost(x, y, 10**6) >= edit(x, y)
+    assert line_dedup.alignment_cost("a b c", "a b c", 0) == 0 and line_dedup.alignment_cost("alpha beta gamma", "alpha bexa gamma", 5) == 1
