@@ -161,9 +161,10 @@ def test_decontamination(spark, docs, none):
     hit = {i: (c, f) for i, c, f in got}
     assert len(got) == 9 and hit[0] == (True, 1) and hit[1] == (True, 1) and hit[5] == (True, 4)
     assert all(hit[i] == (False, None) for i in (3, 6, 7))
-    # the pair of names does not map one to one in any window that holds both
-    windows = decontaminate.hits(rows.where("doc_id = 2"), bench).collect()
-    assert all(w["at"] == 1 or w["at"] > 12 or w["at"] < 14 for w in windows) and len(windows) < len(decontaminate.hits(rows.where("doc_id = 1"), bench).collect())
+    # the pair of names does not map one to one in any window that holds both: words 12 (Tom) and 15 (Tom) of the item
+    at = {i: sorted(r["at"] for r in decontaminate.hits(rows.where(f"doc_id = {i}"), bench).collect()) for i in (1, 2)}
+    both = [x for x in at[1] if x <= 11 and x + 13 > 14]
+    assert both and not set(both) & set(at[2]) and set(at[2]) < set(at[1])
     left = decontaminate.drop_contaminated(rows, bench)
     assert left.columns == rows.columns and {r["doc_id"] for r in left.collect()} >= {3, 6, 7}
     assert decontaminate.mark(docs, bench.limit(0)).where("contaminated").count() == 0
@@ -254,3 +255,12 @@ def test_held_out_accuracy(spark):
     model = language_id.learn(docs, ~language_id.held_out(4, 2))
     found = language_id.identify(docs, model, with_spans=False).join(docs.select("doc_id", "lang"), "doc_id").where(language_id.held_out(4, 2))
     assert found.where("lang_pred <> lang").count() <= 0.05 * found.count()
+
+
+def test_decontamination_by_single_words_and_without_any_anchor(spark):
+    """Windows without a pair of plain words, and of capitalised words only, are found as by trying every place."""
+    bench = spark.createDataFrame([(1, "7 alpha 3 beta 9 gamma 4 delta 2 epsilon 8"), (2, "ONE TWO THREE FOUR FIVE SIX"), (3, "some plain words make this an item")], "item_id long, text string")
+    texts = ["x 1 alpha 2 beta 5 gamma 6 delta 3 epsilon 4", "and ONE TWO THREE FOUR FIVE SIX then", "one two three four five six", "some plain words make this an item", "alpha beta gamma delta epsilon", None, ""]
+    rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: r["first_item"] for r in decontaminate.mark(rows, bench).collect()}
+    assert got == {0: 1, 1: 2, 2: 2, 3: 3, 4: None, 5: None, 6: None}
