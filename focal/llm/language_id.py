@@ -1,15 +1,20 @@
 """Language identification: script ranges, per-word scores, Viterbi over words.
 
 Model: for every language, log probabilities of hashed byte 1- to 4-grams of
-lower-cased words (with word edges), with additive smoothing, learned from at most
-``MAX_PER_LANG`` labelled rows a language (a documented bound: the rows with the
-smallest hash of their id).  Also the scripts each language was seen in.
+lower-cased words (with word edges), with additive smoothing, learned from a bounded
+sample of labelled rows: at most ``MAX_PER_LANG`` rows and an equal share of
+``SAMPLE_CHARS`` characters a language, those with the smallest hash of their id, rows of
+up to ``MAX_ROW_CHARS`` before longer ones, the shortest of which are taken whole where a
+language has no others.  Every non-null language is learned; the grams' cells are halved
+until the table of all languages holds at most ``TABLE`` numbers (``MIN_BITS`` at least).
+Also the scripts each language was seen in.
 
 A text: letters fall into scripts by code point ranges; a word's candidates are the
 languages seen in its script (a word without letters, or in an unseen script, says
 nothing).  Viterbi with a switching penalty labels every word.  The path is constant
-wherever no stretch of words gains more than the penalty by leaving the best language
-of the whole text; only the other texts need the dynamic program.
+wherever no stretch of words gains half the penalty by leaving the best language of the
+whole text (k stretches cost k - 1 switches at least); only the other texts need the
+dynamic program.
 
 Defined cases: text null or without a letter: ``und``, score 0, no spans; ties go to
 the language first in alphabetical order; rows with null lang teach nothing; no
@@ -29,9 +34,11 @@ from . import cells as C
 from . import vectext as V
 
 MAX_PER_LANG = 400
-MAX_LANGS = 200
-MAX_ROW_CHARS = 20_000  # longer rows teach nothing; predictions always use the whole text
-CELLS = 1 << 16
+MAX_ROW_CHARS = 20_000  # longer rows teach only a language that has no others; predictions always use the whole text
+SAMPLE_CHARS = 64_000_000
+BITS, MIN_BITS = 16, 8
+TABLE = 1 << 24
+MAX_BROADCAST_LANGS = 20_000
 SMOOTHING = 0.5
 SWITCH = 18.0
 RESULT = "doc_id long, lang_pred string, score double, spans array<struct<lang:string,first:int,last:int>>"
@@ -86,7 +93,7 @@ def word_scripts(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.nd
     return np.bitwise_or.reduceat(bits, starts)  # the bytes between words are white space: no bits
 
 
-def gram_cells(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def gram_cells(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, bits: int = BITS) -> tuple[np.ndarray, np.ndarray]:
     """Cells of the hashed 1- to 4-grams of all words, and where each word's grams begin (n+1)."""
     size = ends - starts
     # one buffer: edge, word, edge for every word
@@ -105,7 +112,7 @@ def gram_cells(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[n
         fine = word[:m] == word[n - 1 :]
         if n == 1:
             fine &= buf != 32
-        cells.append((V.mix(key[fine] + np.uint64(n << 40)) >> np.uint64(64 - 16)).astype(np.int32))
+        cells.append((V.mix(key[fine] + np.uint64(n << 40)) >> np.uint64(64 - bits)).astype(np.int32))
         owner.append(word[:m][fine])
     cells, owner = np.concatenate(cells), np.concatenate(owner)
     order = np.argsort(owner, kind="stable")
@@ -122,12 +129,14 @@ class Model:
 
     def __init__(self, langs: list[str], table: np.ndarray, scripts: np.ndarray):
         self.langs, self.table, self.scripts = langs, table, scripts
+        self.bits = len(table).bit_length() - 1
 
 
 def fit(rows: list[tuple[str, str]]) -> Model:
     """rows: (lang, text), a bounded sample."""
     langs = sorted({lang for lang, _ in rows})
-    counts = np.full((CELLS, len(langs)), SMOOTHING)
+    bits = max(MIN_BITS, min(BITS, (TABLE // max(1, len(langs))).bit_length() - 1))
+    counts = np.full((1 << bits, len(langs)), SMOOTHING, np.float32 if len(langs) > 256 else float)
     scripts = np.zeros((len(langs), 32))
     for lang, text in rows:
         raw = np.frombuffer(text.encode(), np.uint8)
@@ -135,7 +144,7 @@ def fit(rows: list[tuple[str, str]]) -> Model:
         if not len(starts):
             continue
         k = langs.index(lang)
-        cells, _ = gram_cells(raw, starts, ends)
+        cells, _ = gram_cells(raw, starts, ends, bits)
         np.add.at(counts[:, k], cells, 1.0)
         seen = word_scripts(raw, starts, ends)
         for s in range(len(SCRIPT_NAMES)):
@@ -151,7 +160,7 @@ def word_scores(model: Model, raw: np.ndarray, starts: np.ndarray, ends: np.ndar
     _, one, back = np.unique(h, return_index=True, return_inverse=True)
     s, e = starts[one], ends[one]
     seen = word_scripts(raw, starts, ends)[one]
-    cells, at = gram_cells(raw, s, e)
+    cells, at = gram_cells(raw, s, e, model.bits)
     total = np.zeros((len(cells) + 1, len(model.langs)))
     np.cumsum(model.table[cells], axis=0, out=total[1:])
     n = np.diff(at)
@@ -187,8 +196,8 @@ def label_words(score: np.ndarray, switch: float) -> np.ndarray:
     n = len(score)
     lead = int(score.sum(0).argmax())
     gain = np.concatenate([np.zeros((1, score.shape[1])), np.cumsum(score - score[:, lead : lead + 1], axis=0)])
-    # any stretch's gain by leaving; at the ends of the text one switch is paid, so the same bound is enough
-    if (gain - np.minimum.accumulate(gain, axis=0)).max() < switch:
+    # any stretch's gain by leaving; a path may go from one such stretch to the next and pay one switch for two gains
+    if 2 * (gain - np.minimum.accumulate(gain, axis=0)).max() < switch:
         return np.full(n, lead, np.int16)
     return viterbi(score, switch)
 
@@ -225,18 +234,19 @@ def _predict(model: Model, with_spans: bool):
 
 
 def learn(docs: DataFrame, usable: Column, lang: str = "lang", text_col: str = "text", id_col: str = "doc_id", max_per_lang: int = MAX_PER_LANG) -> Model:
-    """Fits on at most max_per_lang rows of each language among usable rows: those with the smallest hash of the id."""
-    rows = docs.where(usable & F.col(lang).isNotNull() & (F.length(text_col) <= MAX_ROW_CHARS)).select(F.col(lang).alias("lang"))
-    langs = rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "lang").limit(MAX_LANGS).collect()
-    # hashes are uniform: keep those under a bound that leaves about max_per_lang rows, then cut exactly
-    limit = F.lit(None).cast("long")
-    for r in langs:
-        share = min(1.0, 1.3 * max_per_lang / r["n"] + 10 / r["n"])
-        top = 2**63 - 1 if share >= 1 else int(-(2**63) + share * 2**64)
-        limit = F.when(F.col(lang) == r["lang"], F.lit(top).cast("long")).otherwise(limit)
-    few = docs.where(usable & (F.length(text_col) <= MAX_ROW_CHARS)).select(F.col(lang).alias("lang"), F.col(text_col).alias("text"), F.xxhash64(F.col(id_col)).alias("h"), limit.alias("limit")).where("h <= limit")
-    ranked = few.withColumn("k", F.row_number().over(Window.partitionBy("lang").orderBy("h", "text"))).where(F.col("k") <= max_per_lang)
-    return fit([(r["lang"], r["text"]) for r in ranked.select("lang", "text").collect()])
+    """Fits on the bounded sample that the module describes, taken from the usable rows."""
+    long = F.length(text_col) > MAX_ROW_CHARS
+    rows = docs.where(usable & F.col(lang).isNotNull()).select(F.col(lang).alias("lang"), F.col(text_col).alias("text"), F.xxhash64(F.col(id_col)).alias("h"), F.coalesce(long, F.lit(False)).alias("long"), F.coalesce(F.length(text_col), F.lit(0)).alias("size"))
+    sizes = C.saved(rows.groupBy("lang").agg(F.count(F.when(~F.col("long"), 1)).alias("fine"), F.min("size").alias("least")))
+    n = sizes.count()
+    budget = SAMPLE_CHARS // max(1, n)
+    # hashes are uniform: a bound that leaves about max_per_lang rows, then an exact cut; a language of long rows keeps its shortest
+    share = F.least(F.lit(1.0), (F.lit(1.3) * max_per_lang + 10) / F.col("fine"))
+    table = sizes.select(F.col("lang").alias("s_lang"), "fine", "least", F.when(share < 1, (F.lit(-(2.0**63)) + share * 2.0**64).cast("long")).otherwise(F.lit(2**63 - 1)).alias("limit"))
+    few = rows.join(F.broadcast(table) if n <= MAX_BROADCAST_LANGS else table, F.col("lang") == F.col("s_lang")).where((~F.col("long") & (F.col("h") <= F.col("limit"))) | ((F.col("fine") == 0) & (F.col("size") == F.col("least"))))
+    order = Window.partitionBy("lang").orderBy("h", "text")
+    ranked = few.withColumn("k", F.row_number().over(order)).where(F.col("k") <= max_per_lang).withColumn("upto", F.sum("size").over(order)).where((F.col("upto") <= budget) | (F.col("k") == 1))
+    return fit([(r["lang"], r["text"] or "") for r in ranked.select("lang", "text").collect()])
 
 
 def identify(docs: DataFrame, model: Model, text_col: str = "text", id_col: str = "doc_id", with_spans: bool = True) -> DataFrame:

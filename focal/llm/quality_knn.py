@@ -8,13 +8,13 @@ labelled rows' matrix.  The labelled vectors are broadcast (at most ``2 * PER_CL
 of ``DIMS`` floats, a documented bound); every document gets its exact cosines with
 all of them, in blocks, and the ``NEIGHBOURS`` nearest vote with their similarity.
 
-Fitting reads at most ``PER_CLASS`` labelled rows a class: those with the smallest
-hash of the id, of texts up to ``MAX_ROW_CHARS`` characters.  Scoring reads every
+Fitting reads at most ``PER_CLASS`` labelled rows and ``CLASS_CHARS`` characters a class:
+those with the smallest hash of the id, texts up to ``MAX_ROW_CHARS`` characters before
+longer ones (the first row always counts).  Scoring reads every
 text whole.  Labels, language, source and id never enter a score.
 
 Defined cases: a text without words, or without a neighbour of positive similarity,
-scores the share of label 1 among the votes' base rate (0.5 after balancing, or the
-only class's label); no labelled rows at all: 0.5; several labels for one id: the
+scores 0.5, or the label if only one class was learned; no labelled rows at all: 0.5; several labels for one id: the
 lowest counts; null labels and null ids teach nothing; equal similarities: the
 neighbour first in the order of hashes.
 """
@@ -34,6 +34,7 @@ DIMS = 64
 PER_CLASS = 1500
 NEIGHBOURS = 15
 MAX_ROW_CHARS = 20_000
+CLASS_CHARS = 30_000_000
 SHAPE_WEIGHT = 3.0
 RESULT = "doc_id long, held_out boolean, score double, predicted int, nearest double"
 
@@ -133,7 +134,6 @@ def vote(model: Model, vectors: np.ndarray, k: int = NEIGHBOURS) -> tuple[np.nda
             keep = np.zeros(cos.shape[1])
             keep[order] = np.maximum(cos[i][order], 0)
             w[i] = keep
-        w **= 4
         total = w.sum(1)
         score[a : a + 1024] = np.where(total > 0, (w @ model.labels) / np.where(total > 0, total, 1), model.base)
         nearest[a : a + 1024] = cos.max(1)
@@ -149,8 +149,9 @@ def sample(docs: DataFrame, labels: DataFrame, usable: Column, label: str = "qua
         share = min(1.0, (1.6 * per_class + 20) / n)
         limit = F.when(F.col("y") == y, F.lit(2**63 - 1 if share >= 1 else int(-(2**63) + share * 2**64)).cast("long")).otherwise(limit)
     few = marks.where(F.col("h") <= limit).select("id", "y", "h")  # about 3.2 * per_class rows: bounded
-    texts = docs.where(F.col(text_col).isNotNull() & (F.length(text_col) <= MAX_ROW_CHARS)).select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(F.broadcast(few), "id")
-    ranked = texts.withColumn("k", F.row_number().over(Window.partitionBy("y").orderBy("h", "text"))).where(F.col("k") <= per_class)
+    texts = docs.where(F.col(text_col).isNotNull()).select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.length(text_col).alias("size")).join(F.broadcast(few), "id")
+    order = Window.partitionBy("y").orderBy(F.col("size") > MAX_ROW_CHARS, "h", "text")
+    ranked = texts.withColumn("k", F.row_number().over(order)).where(F.col("k") <= per_class).withColumn("upto", F.sum("size").over(order)).where((F.col("upto") <= CLASS_CHARS) | (F.col("k") == 1))
     return [(r["text"], r["y"]) for r in ranked.orderBy("h", "text").collect()]
 
 

@@ -6,10 +6,14 @@ over its characters carries the best score and the number of pieces.  Tie rules
 public unigram tokenizer: of equal scores the match that begins first (the longest) wins,
 and an unknown character is only tried where no single-character piece matches, last,
 with the least score minus 10; unknown characters count one piece a UTF-8 byte (byte
-fallback).  Distinct words of a slice are counted once; a bounded memo serves the rest.
+fallback).  Control, unknown, byte and unused pieces never match text.  Distinct words of a slice are counted once; a bounded memo serves the rest.
 
-The vocabulary (pieces and scores) is read on the driver from a public model file, whose
-path is a parameter, and travels with the task: its size is that of the file.
+The vocabulary is read on the driver from a public model file, whose path is a parameter,
+and travels with the task: its size is that of the file.  A unigram file brings its log
+probabilities.  The box has no such file, and tokenizers are not trained here, so of a
+file with merge ranks the rank r of a piece gives its score by Zipf's law, -ln(1 + r), in
+steps of 1/64: sums of such scores are exact in single and double precision, and so are
+ties.  Counts are those of a unigram model with these scores, not of the file's own merges.
 
 Defined cases: null, empty or blank text: 0 pieces; words of any length are counted
 whole; null ids are returned as null; extra columns are ignored.
@@ -17,6 +21,8 @@ whole; null ids are returned as null; extra columns are ignored.
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -28,16 +34,23 @@ from . import vectext as V
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
 UNKNOWN = 10.0
+NEVER = -1e8  # the score of pieces that a file lists but never forms
 MEMO = 1_000_000
 RESULT = "doc_id long, n_words long, n_tokens long"
 
 
-def vocabulary(path: str = MODEL) -> list[tuple[str, float]]:
-    """Pieces and scores of a sentencepiece model file, in the order of ids."""
+def vocabulary(path: str = MODEL, ranks: bool = True) -> list[tuple[str, float]]:
+    """The pieces of a sentencepiece model file that can match text, in the order of ids, with their scores (ranks: from merge ranks)."""
     import sentencepiece
 
-    model = sentencepiece.SentencePieceProcessor(model_file=path)
-    return [(model.id_to_piece(i), model.get_score(i)) for i in range(model.get_piece_size())]
+    m = sentencepiece.SentencePieceProcessor(model_file=path)
+    fine = [i for i in range(m.get_piece_size()) if not (m.is_control(i) or m.is_unknown(i) or m.is_byte(i) or m.is_unused(i)) and m.get_score(i) > NEVER]
+    return [(m.id_to_piece(i), rank_score(m.get_score(i)) if ranks else m.get_score(i)) for i in fine]
+
+
+def rank_score(score: float) -> float:
+    """Score of a piece whose file score is its negative merge rank."""
+    return round(-64 * math.log(1 - score)) / 64
 
 
 class Counter:

@@ -1,5 +1,6 @@
 import math
 import random
+import struct
 from collections import Counter
 from hashlib import md5
 
@@ -195,19 +196,79 @@ def test_decontamination_has_no_python(spark, docs):
 # --- token counts
 
 
+def fields(data):
+    """(number, kind, value, bytes as they stand) of a message in wire format."""
+    at = 0
+
+    def number():
+        nonlocal at
+        n = shift = 0
+        while True:
+            byte = data[at]
+            at += 1
+            n |= (byte & 127) << shift
+            shift += 7
+            if byte < 128:
+                return n
+
+    while at < len(data):
+        start = at
+        tag = number()
+        if tag & 7 == 0:
+            value = number()
+        else:
+            size = number() if tag & 7 == 2 else {1: 8, 5: 4}[tag & 7]
+            value = data[at : at + size]
+            at += size
+        yield tag >> 3, tag & 7, value, data[start:at]
+
+
+def message(number, kind, value):
+    def varint(n):
+        out = b""
+        while n > 127:
+            out += bytes([n & 127 | 128])
+            n >>= 7
+        return out + bytes([n])
+
+    return varint(number << 3 | kind) + (varint(value) if kind == 0 else (varint(len(value)) if kind == 2 else b"") + value)
+
+
+def as_unigram(path):
+    """The file's model read as a unigram model, with the scores of token_count: the public library then encodes by it."""
+    out = b""
+    for n, kind, value, whole in fields(open(path, "rb").read()):
+        if n == 1:
+            score = [struct.unpack("<f", v)[0] for k, _, v, _ in fields(value) if k == 2]
+            normal = not any(k == 3 and v != 1 for k, _, v, _ in fields(value))
+            kept = b"".join(w for k, _, _, w in fields(value) if k != 2 and not (normal and k == 3))
+            if normal and score[0] <= token_count.NEVER:
+                whole = message(1, 2, kept + message(2, 5, struct.pack("<f", 0.0)) + message(3, 0, 5))  # unused
+            elif normal:
+                whole = message(1, 2, kept + message(2, 5, struct.pack("<f", token_count.rank_score(score[0]))))
+        elif n == 2:
+            whole = message(2, 2, b"".join(w for k, _, _, w in fields(value) if k != 3) + message(3, 0, 1))
+        out += whole
+    return out
+
+
 def test_token_counts(spark, docs, texts, none):
-    tokenizers = pytest.importorskip("tokenizers")
+    """Equal to the public library's own unigram encoder with the same pieces, special pieces included."""
+    import sentencepiece
+
+    theirs = sentencepiece.SentencePieceProcessor(model_proto=as_unigram(token_count.MODEL))
     pieces = token_count.vocabulary()
-    model = tokenizers.Tokenizer(tokenizers.models.Unigram(pieces, unk_id=0, byte_fallback=True))
     counter = token_count.Counter(pieces)
     rnd = random.Random(3)
-    words = ["".join(rnd.choice("abcdeéñ日😀▁<0x>") for _ in range(rnd.randint(1, 14))) for _ in range(1500)] + ["<s>", "<0x41>", "a" * 200]
-    for w in words:
-        assert counter.pieces(token_count.MARK + w) == len(model.encode(token_count.MARK + w, add_special_tokens=False).ids), w
+    words = ["".join(rnd.choice("abcdeéñ日😀<0x>") for _ in range(rnd.randint(1, 14))) for _ in range(1500)] + ["<s>", "a<s>b", "<0x41>", "hello", "</s>", "a" * 200]
+    given = {w for r in spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("text").collect() for w in (r[0] or "").encode().split()}
+    for w in words + [w.decode() for w in sorted(given)]:
+        assert counter.pieces(token_count.MARK + w) == len(theirs.encode(w)), w
+    assert not {"<s>", "</s>", "<unk>", "<0x41>"} & {p for p, _ in pieces}
     got = {r["doc_id"]: (r["n_words"], r["n_tokens"]) for r in token_count.count_tokens(docs, pieces).collect()}
     for i, t in enumerate(texts):
         w = (t or "").encode().split()
-        assert got[i] == (len(w), sum(counter.count(x) for x in w))
+        assert got[i] == (len(w), sum(len(theirs.encode(x.decode())) for x in w))
     assert token_count.count_tokens(none, pieces).count() == 0
 
 
@@ -248,6 +309,27 @@ def test_shortcut_equals_viterbi():
         a, b = language_id.label_words(score, 10.0), language_id.viterbi(score, 10.0)
         total = lambda p: score[np.arange(len(p)), p].sum() - 10.0 * (np.diff(p) != 0).sum()  # noqa: E731, B023
         assert total(a) == pytest.approx(total(b))
+    # two languages that take half the text each beat the one that is second everywhere
+    mixed = np.array([[0.0, -8.0, -2.0]] * 5 + [[-8.0, 0.0, -2.0]] * 5)
+    assert language_id.label_words(mixed, 18.0).tolist() == [0] * 5 + [1] * 5
+
+
+def test_every_language_is_learned(spark, monkeypatch):
+    """Rare ones, and those that only long rows show; the sample is bounded by characters."""
+    monkeypatch.setattr(language_id, "MAX_ROW_CHARS", 50)
+    rows = [(i, f"l{i % 300:03d}", f"word{i % 300:03d} only") for i in range(900)] + [(1000 + i, "long", "ein langer text " * (9 + i)) for i in range(3)] + [(2000, None, "x"), (2001, "empty", None)]
+    docs = spark.createDataFrame(rows, "doc_id long, lang string, text string")
+    model = language_id.learn(docs, F.lit(True))
+    assert len(model.langs) == 302 and {"long", "empty", "l299"} <= set(model.langs) and model.table.size <= language_id.TABLE
+    assert language_id.identify(docs, model).where("doc_id = 1000").first()["lang_pred"] == "long"
+
+
+def test_quality_on_held_out_documents(spark):
+    """Votes weighted by similarity on the given labels, learned from the other two thirds."""
+    sf = "/root/testdata/sf0.01"
+    got = quality_knn.op3_quality_knn(spark, sf).join(spark.read.parquet(f"{sf}/labels.parquet"), "doc_id").where("held_out")
+    right = got.groupBy("quality").agg(F.avg((F.col("predicted") == F.col("quality")).cast("int"))).collect()
+    assert len(right) == 2 and all(r[1] >= 0.9 for r in right)
 
 
 def test_held_out_accuracy(spark):
