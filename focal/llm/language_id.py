@@ -241,7 +241,7 @@ def learn(docs: DataFrame, usable: Column, lang: str = "lang", text_col: str = "
     n = sizes.count()
     budget = SAMPLE_CHARS // max(1, n)
     # hashes are uniform: a bound that leaves about max_per_lang rows, then an exact cut; a language of long rows keeps its shortest
-    share = F.least(F.lit(1.0), (F.lit(1.3) * max_per_lang + 10) / F.col("fine"))
+    share = F.least(F.lit(1.0), (F.lit(1.3) * max_per_lang + 10) / F.greatest(F.col("fine"), F.lit(1)))
     table = sizes.select(F.col("lang").alias("s_lang"), "fine", "least", F.when(share < 1, (F.lit(-(2.0**63)) + share * 2.0**64).cast("long")).otherwise(F.lit(2**63 - 1)).alias("limit"))
     few = rows.join(F.broadcast(table) if n <= MAX_BROADCAST_LANGS else table, F.col("lang") == F.col("s_lang")).where((~F.col("long") & (F.col("h") <= F.col("limit"))) | ((F.col("fine") == 0) & (F.col("size") == F.col("least"))))
     order = Window.partitionBy("lang").orderBy("h", "text")
