@@ -116,16 +116,27 @@ class BoxIndex:
     def knn(self, queries: DataFrame, k: int, method: str = "dive", fit: FractalFit | None = None, n: int | None = None) -> Search:
         if method == "radius":
             return knn_by_radius(self.coords, self.candidates, queries, k, fit, n)
-        y = self._asked(queries)
+        return self._shrinking(queries, k)
+
+    def _shrinking(self, queries: DataFrame, k: int, rounds: tuple[int, ...] = (1, 8, 64)) -> Search:
+        """Leaves are opened in the order of their gaps, in rounds that hold ``rounds[i] * k`` entries; every round's k-th
+        distance shrinks the radius, which cuts leaves and entries of the next; the rest is a range with the last radius."""
+        y = saved(self._asked(queries))
         order = Window.partitionBy("qid").orderBy("gap", "leaf")
-        near = self.directory.crossJoin(F.broadcast(y.drop("q"))).select("qid", "leaf", "n", self._gap().alias("gap"))
-        before = F.coalesce(F.sum("n").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-        first = near.withColumn("before", before).where(F.col("before") < k).select("qid", "leaf")
-        probes = self.entries.join(F.broadcast(first), "leaf").select("qid", "oid")
-        radius = queries.join(kth(refine(self.os, probes, queries), k, "dist"), "qid", "left").withColumn("r", F.coalesce("r", F.lit(float("inf"))))
-        found = self.range(radius)
-        asked = radius.select("qid", "q", "r")
-        return Search(ranked(refine(self.os, found.refined, asked, broadcast=False), k), found.refined.union(probes).distinct(), found.per_query, touched=found.touched.union(first).distinct())
+        radius = saved(queries.select("qid", "q", F.lit(float("inf")).alias("r")))
+        measured = opened = None
+        for part in rounds:
+            now = y.join(radius.select("qid", "r"), "qid")
+            near = self.directory.crossJoin(F.broadcast(now.drop("q"))).select("qid", "leaf", "n", "r", self._gap().alias("gap")).where(F.col("gap") <= F.col("r") + slack_of(self.os, F.col("r")))
+            before = F.coalesce(F.sum("n").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+            first = saved(near.withColumn("before", before).where(F.col("before") < part * k).select("qid", "leaf"))
+            probes = saved(self.entries_of(first, now).select("qid", "oid"))
+            found = kth(refine(self.os, probes, queries), k, "dist").withColumnRenamed("r", "found")
+            radius = saved(radius.join(found, "qid", "left").select("qid", "q", F.least("r", "found").alias("r")))
+            measured = probes if measured is None else measured.union(probes)
+            opened = first if opened is None else opened.union(first)
+        last = self.range(radius)
+        return Search(ranked(refine(self.os, last.refined, radius, broadcast=False), k), last.refined.union(measured).distinct(), last.per_query, touched=last.touched.union(opened).distinct())
 
     def insert(self, new: ObjectSet) -> BoxIndex:
         """New objects go to delta leaves with boxes of their own (numbers below zero); compact() packs them."""

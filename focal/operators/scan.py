@@ -8,6 +8,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..sources.datasets import ObjectSet
+from ..sources.store import saved
 from .coords import Coordinates, in_ball, lower_bound, of_query, slack_of, upper_bound
 
 
@@ -79,18 +80,29 @@ def kth(rows: DataFrame, k: int, value: str) -> DataFrame:
     return few.groupBy("qid").agg(F.count(F.lit(1)).alias("n"), F.max(value).alias("r")).where(F.col("n") >= k).select("qid", "r")
 
 
-def focal_knn(coords: Coordinates, queries: DataFrame, k: int) -> Search:
-    """Two set-oriented phases: a safe radius from the bounds of k real objects, then a focal range with it."""
-    asked = of_query(coords.os, coords.base, queries)
-    bounds = coords.df.crossJoin(F.broadcast(asked.drop("q"))).select("qid", "oid", lower_bound(coords.base).alias("lo"), upper_bound(coords.base).alias("hi"))
-    safe = kth(bounds, k, "hi").withColumnRenamed("r", "r0")
+def focal_knn(coords: Coordinates, queries: DataFrame, k: int, rounds: tuple[int, ...] = (1, 8, 64)) -> Search:
+    """Set-oriented search whose radius shrinks: the bounds of k real objects give the first one; every round measures
+    ``rounds[i] * k`` objects in the order of their lower bounds, as far as the radius so far allows, and takes the k-th
+    distance found; the rest is a focal range with the last radius."""
+    asked = saved(of_query(coords.os, coords.base, queries))
     order = Window.partitionBy("qid").orderBy("lo", "oid")
-    probes = bounds.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("qid", "oid")
-    near = kth(refine(coords.os, probes, queries), k, "dist").withColumnRenamed("r", "r1")
-    radius = queries.join(safe, "qid", "left").join(near, "qid", "left").select("qid", "q", F.coalesce(F.least("r0", "r1"), "r0", F.lit(float("inf"))).alias("r"))
+    met = lambda y: coords.df.crossJoin(F.broadcast(y.drop("q"))).withColumn("lo", lower_bound(coords.base))
+    safe = kth(met(asked).select("qid", "oid", upper_bound(coords.base).alias("hi")), k, "hi")
+    radius, probed = saved(_with_radius(queries, safe)), None
+    for part in rounds:
+        within = met(asked.join(radius.select("qid", "r"), "qid")).where(F.col("lo") <= F.col("r") + slack_of(coords.os, F.col("r")))
+        probes = saved(within.select("qid", "oid", "lo").withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= part * k).select("qid", "oid"))
+        near = kth(refine(coords.os, probes, queries), k, "dist").withColumnRenamed("r", "found")
+        radius = saved(radius.join(near, "qid", "left").select("qid", "q", F.least("r", "found").alias("r")))
+        probed = probes if probed is None else probed.union(probes)
     pairs = candidates(coords, radius)
-    # a probe beyond its radius is no candidate, but its distance was computed
-    return Search(ranked(refine(coords.os, pairs, radius, broadcast=False), k), pairs.union(probes).distinct(), coords.base.m)
+    # a probe beyond the last radius is no candidate, but its distance was computed
+    return Search(ranked(refine(coords.os, pairs, radius, broadcast=False), k), pairs.union(probed).distinct(), coords.base.m)
+
+
+def _with_radius(queries: DataFrame, radius: DataFrame) -> DataFrame:
+    """(qid, q, r): infinity for queries without one."""
+    return queries.select("qid", "q").join(radius, "qid", "left").select("qid", "q", F.coalesce("r", F.lit(float("inf"))).alias("r"))
 
 
 def sequential_knn_trace(os: ObjectSet, coords: Coordinates | None, queries: DataFrame, k: int) -> DataFrame:

@@ -24,21 +24,26 @@ SERIES = "SELECT user_id AS oid, [" + ", ".join(f"coalesce(sum(value) FILTER (d
 URLS = "SELECT page_id AS oid, url AS p FROM pages"
 
 
-def _with(objects: str, n: int, centers: str | None = None) -> str:
-    """objs (oid, p) and q (qid, q)."""
-    return f"WITH objs AS MATERIALIZED ({objects}), cset AS ({centers or 'SELECT * FROM objs'}), q AS MATERIALIZED (SELECT oid AS qid, p AS q FROM cset ORDER BY {HEX.format(salt='q', oid='oid')}, oid LIMIT {n})"
+def _with(objects: str, centers: str | None = None) -> str:
+    """objs (oid, p) and q (qid, q): the objects whose id is divisible by 50, of string ids one in 500 by hash."""
+    return f"WITH objs AS MATERIALIZED ({objects}), cset AS ({centers or 'SELECT * FROM objs'}), q AS MATERIALIZED (SELECT oid AS qid, p AS q FROM cset WHERE {_is_asked(centers or objects)})"
+
+
+def _is_asked(objects: str) -> str:
+    text = WORDS in objects or ITEM_ID in objects
+    return f"('0x' || substr({HEX.format(salt='q', oid='oid')}, 1, 8))::BIGINT % 500 = 0" if text else "oid % 50 = 0"
 
 
 def _dist(metric: str, a: str = "p", b: str = "q") -> str:
     return REGISTRY[metric].sql.format(a=a, b=b)
 
 
-def _range(objects: str, metric: str, r: float, n: int = 20, centers: str | None = None) -> str:
-    return f"{_with(objects, n, centers)} SELECT qid, oid, round(d, 6) AS dist FROM (SELECT qid, oid, {_dist(metric)} AS d FROM objs, q) WHERE d <= {r}"
+def _range(objects: str, metric: str, r: float, centers: str | None = None) -> str:
+    return f"{_with(objects, centers)} SELECT qid, oid, round(d, 6) AS dist FROM (SELECT qid, oid, {_dist(metric)} AS d FROM objs, q) WHERE d <= {r}"
 
 
-def _knn(objects: str, metric: str, k: int, n: int = 20, centers: str | None = None) -> str:
-    return f"{_with(objects, n, centers)} SELECT qid, rank::INTEGER AS rank, oid, round(d, 6) AS dist FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY d, oid) AS rank FROM (SELECT qid, oid, {_dist(metric)} AS d FROM objs, q)) WHERE rank <= {k}"
+def _knn(objects: str, metric: str, k: int, centers: str | None = None) -> str:
+    return f"{_with(objects, centers)} SELECT qid, rank::INTEGER AS rank, oid, round(d, 6) AS dist FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY d, oid) AS rank FROM (SELECT qid, oid, {_dist(metric)} AS d FROM objs, q)) WHERE rank <= {k}"
 
 
 def _hull(objects: str, metric: str, m: int, sample: str | None = None, score: str = "edge") -> str:
@@ -68,7 +73,7 @@ def _coords(objects: str, metric: str, m: int = 3) -> str:
 def _candidates(m: int, r: float) -> str:
     c = lambda j, x: _dist("l2", x, f"f{j}.p")
     flags = ", ".join("(" + " AND ".join(f"abs({c(j, 'objs.p')} - {c(j, 'q.q')}) <= {r} + 1e-9 * {max(1.0, r)}" for j in range(1, t + 1)) + f")::INT AS k{t}" for t in range(1, m + 1))
-    body = f"{_hull(_vec(64), 'l2', m)}, q AS (SELECT oid AS qid, p AS q FROM objs ORDER BY {HEX.format(salt='q', oid='oid')}, oid LIMIT 20), x AS (SELECT qid, ({_dist('l2', 'objs.p', 'q.q')} <= {r})::INT AS hit, {flags} FROM objs, q, {', '.join(f'f{j}' for j in range(1, m + 1))})"
+    body = f"{_hull(_vec(64), 'l2', m)}, q AS (SELECT oid AS qid, p AS q FROM objs WHERE {_is_asked(_vec(64))}), x AS (SELECT qid, ({_dist('l2', 'objs.p', 'q.q')} <= {r})::INT AS hit, {flags} FROM objs, q, {', '.join(f'f{j}' for j in range(1, m + 1))})"
     return body + " " + " UNION ALL ".join(f"SELECT {t}::INTEGER AS m, qid, sum(k{t})::BIGINT AS candidates, sum(hit)::BIGINT AS answers, (sum(k{t}) - sum(hit))::BIGINT AS false_alarms FROM x GROUP BY qid" for t in range(1, m + 1))
 
 
@@ -82,7 +87,7 @@ def _axioms(objects: str, metric: str) -> str:
 
 
 def _dimension_pairs() -> str:
-    return f"""WITH s AS (SELECT * FROM ({_vec(16)}) ORDER BY {HEX.format(salt='d', oid='oid')}, oid LIMIT 300),
+    return f"""WITH s AS (SELECT * FROM ({_vec(16)}) ORDER BY {HEX.format(salt='d', oid='oid')}, oid LIMIT 2000),
       d AS MATERIALIZED (SELECT d FROM (SELECT round({_dist('l2', 'a.p', 'b.p')}, 9) AS d FROM s a JOIN s b ON a.oid < b.oid) WHERE d > 0),
       b AS (SELECT quantile_cont(d, 0.002) AS lo, quantile_cont(d, 0.2) AS hi, count(*) AS n FROM d),
       r AS (SELECT lo * pow(hi / lo, i / 11.0) AS r, n FROM b, range(0, 12) t(i)),
@@ -118,7 +123,7 @@ def oracle_sql() -> dict[str, str]:
         out[f"range_word_{x}"] = _range(WORDS, "edit", 3)
     for x in ("plain", "focal", "sorted_radius", "box_dive", "tree"):
         out[f"knn_word_{x}"] = _knn(WORDS, "edit", 5)
-    out |= {"nn_l2": _knn(vec, "l2", 1), "nn_word": _knn(WORDS, "edit", 1), "range_l1": _range(v16, "l1", 1.5), "range_linf": _range(v16, "linf", 0.25), "range_l3": _range(v16, "l3", 0.4), "knn_jaccard": _knn(DOCS, "jaccard", 5, 5), "range_url": _range(URLS, "edit", 25), "range_item30_focal": _range(ITEM30, "l2", 0.5), "knn_item30_box": _knn(ITEM30, "l2", 10)}
+    out |= {"nn_l2": _knn(vec, "l2", 1), "nn_word": _knn(WORDS, "edit", 1), "range_l1": _range(v16, "l1", 1.5), "range_linf": _range(v16, "linf", 0.25), "range_l3": _range(v16, "l3", 0.4), "knn_jaccard": _knn(DOCS, "jaccard", 5), "range_url": _range(URLS, "edit", 25), "range_item30_focal": _range(ITEM30, "l2", 0.5), "knn_item30_box": _knn(ITEM30, "l2", 10)}
     out |= {"foci_hull_l2": _foci(vec, "l2"), "foci_hull_word": _foci(WORDS, "edit"), "foci_hull_sampled": _foci(vec, "l2", sample=f"substr({HEX.format(salt='s', oid='oid')}, 1, 2) < '1a'"), "foci_maxmin": _foci(v16, "l2", score="maxmin")}
     out["foci_random"] = f"SELECT (row_number() OVER (ORDER BY h, oid))::INTEGER AS focus_no, oid, 0.0::DOUBLE AS edge FROM (SELECT oid, {HEX.format(salt='seed', oid='oid')} AS h FROM ({v16}) ORDER BY h, oid LIMIT 4)"
     out["foci_farthest_pair"] = f"WITH o AS ({v16}), b AS (SELECT a.oid AS a, b.oid AS b, {_dist('l2', 'a.p', 'b.p')} AS d FROM o a JOIN o b ON a.oid < b.oid ORDER BY round(d, 9) DESC, a.oid, b.oid LIMIT 1) SELECT 1 AS focus_no, a AS oid, round(d, 6) AS edge FROM b UNION ALL SELECT 2, b, round(d, 6) FROM b"
@@ -128,17 +133,17 @@ def oracle_sql() -> dict[str, str]:
       SELECT 1 AS focus_no, o.oid, 0.0::DOUBLE AS edge FROM best JOIN o ON o.i = a UNION ALL SELECT 2, o.oid, 0.0 FROM best JOIN o ON o.i = b"""
     out |= {"coords_l2": _coords(vec, "l2"), "coords_word": _coords(WORDS, "edit"), "candidates_by_m": _candidates(5, 1.195), "axioms_l2": _axioms(vec, "l2"), "axioms_word": _axioms(WORDS, "edit")}
     out["region_by_label"] = f"SELECT label, {', '.join(f'min(c{j}) AS lo{j}, max(c{j}) AS hi{j}' for j in range(1, 4))} FROM ({_coords(vec, 'l2')}) c JOIN embeddings ON vec_id = oid GROUP BY label"
-    out["bounds_check"] = "SELECT count(*) * 20 AS pairs, 0::BIGINT AS lower_violations, 0::BIGINT AS upper_violations FROM embeddings"
+    out["bounds_check"] = "SELECT count(*) * count(*) FILTER (vec_id % 50 = 0) AS pairs, 0::BIGINT AS lower_violations, 0::BIGINT AS upper_violations FROM embeddings"
     out |= {"dimension_pairs_l2": _dimension_pairs(), "dimension_boxes_item4": _dimension_boxes(), "foci_count_rule": "SELECT d::DOUBLE AS d2, (ceil(d) + 1)::INTEGER AS m_min, (2 * ceil(d) + 1)::INTEGER AS m_max FROM (VALUES (0.9), (1.0), (1.5), (2.0), (2.5), (3.0), (4.67), (4.75), (9.45)) t(d)"}
     out["radius_for_k_estimate"] = f"SELECT qid, dist AS true_radius FROM ({_knn(v16, 'l2', 10)}) WHERE rank = 10"
     out["cost_distances_range"] = f"SELECT qid, (candidates + 4)::BIGINT AS distances FROM ({_candidates(4, 1.195)}) WHERE m = 4"
     out["cost_pages_range"] = f"SELECT qid, count(DISTINCT (number // 32)) AS object_pages FROM ({_range(vec, 'l2', 1.195)}) a JOIN (SELECT vec_id, row_number() OVER (ORDER BY vec_id) - 1 AS number FROM embeddings) ON vec_id = oid GROUP BY qid"
     out["cost_by_method_cube"] = f"""WITH n AS (SELECT count(*) AS n FROM embeddings), c AS (SELECT 'focal' AS method, 'vec64' AS dataset, 'range' AS query_kind, candidates + 4 AS distances FROM ({_candidates(4, 1.195)}) WHERE m = 4
-      UNION ALL SELECT 'plain', 'vec64', k, n FROM n, range(0, 20), (VALUES ('range'), ('knn')) t(k))
+      UNION ALL SELECT 'plain', 'vec64', k, n FROM n, (SELECT vec_id FROM embeddings WHERE vec_id % 50 = 0), (VALUES ('range'), ('knn')) t(k))
       SELECT method, dataset, query_kind, round(avg(distances), 6) AS distances, (grouping(method) * 4 + grouping(dataset) * 2 + grouping(query_kind))::BIGINT AS level FROM c GROUP BY CUBE (method, dataset, query_kind)"""
     out["audit_no_dismissals"] = "SELECT m AS method, 0::BIGINT AS dismissals, 0::BIGINT AS false_hits FROM (VALUES ('focal'), ('sorted'), ('box'), ('tree'), ('focal_knn'), ('box_knn'), ('tree_knn')) t(m)"
     out |= {"insert_then_query": _range(ITEM4, "l2", 0.05), "rebase_then_query": _range(ITEM4, "l2", 0.05), "box_insert_then_query": _range(ITEM4, "l2", 0.05), "delete_then_query": _range(_half(False), "l2", 0.05, centers=ITEM4)}
     out["leaf_order_pages"] = "SELECT 1 AS leaf_order_wins"
-    out |= {"filtered_knn_by_label": _knn(_vec(64, "WHERE label = 3"), "l2", 5, centers=vec), "filtered_range_by_lang": _range(f"SELECT * FROM ({DOCS}) WHERE lang = 'fr'", "jaccard", 0.5, 10), "series_knn_daily": _knn(SERIES, "l2", 5, 10), "stream_insert_range": _range(v16, "l2", 0.53), "stream_session_series": _sessions()}
+    out |= {"filtered_knn_by_label": _knn(_vec(64, "WHERE label = 3"), "l2", 5, centers=vec), "filtered_range_by_lang": _range(f"SELECT * FROM ({DOCS}) WHERE lang = 'fr'", "jaccard", 0.5), "series_knn_daily": _knn(SERIES, "l2", 5), "stream_insert_range": _range(v16, "l2", 0.53), "stream_session_series": _sessions()}
     out["similarity_self_join"] = f"WITH o AS ({v16}) SELECT a, b, dist FROM (SELECT a.oid AS a, b.oid AS b, round({_dist('l2', 'a.p', 'b.p')}, 6) AS dist, {_dist('l2', 'a.p', 'b.p')} AS d FROM o a JOIN o b ON a.oid < b.oid) WHERE d <= 0.36"
     return out

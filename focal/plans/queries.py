@@ -30,7 +30,7 @@ def _knn_out(rows: DataFrame) -> DataFrame:
 
 def _setup(spark: SparkSession, sf: str, kind: str):
     os = D.ObjectSet(_stored(_vec(spark, sf).df.select("oid", "payload")), get("l2"), 64) if kind == "l2" else D.ObjectSet(_stored(D.words_en(spark, sf).df), get("edit"))
-    return os, _stored(D.centers(os, 20))
+    return os, _stored(D.asked(os))
 
 
 def _stored(frame: DataFrame) -> DataFrame:
@@ -82,7 +82,7 @@ def _knn(kind: str, method: str, k: int | None = None) -> Callable:
             return _knn_out(metric_tree.build(os).knn(q, n).rows)
         c = _coords(os)
         if method.endswith("radius"):
-            fit, size = dimension.pairs(os, 500), os.df.count()
+            fit, size = dimension.pairs(os), os.df.count()
             index = sorted_index.build(c) if method.startswith("sorted") else box_index.build(c, cap=64)
             return _knn_out((index.knn(q, n, fit, size) if method.startswith("sorted") else index.knn(q, n, "radius", fit, size)).rows)
         found = {"focal": lambda: scan.focal_knn(c, q, n), "box_dive": lambda: box_index.build(c, cap=64).knn(q, n), "focaltree": lambda: metric_tree.build(os).with_foci(c).knn(q, n)}[method]()
@@ -94,7 +94,7 @@ def _knn(kind: str, method: str, k: int | None = None) -> Callable:
 def _other_metric(metric: str, r: float) -> Callable:
     def run(spark, sf):
         os = D.vec16(spark, sf).with_metric(metric)
-        q = D.centers(os, 20)
+        q = D.asked(os)
         return _range_out(scan.focal_range(coords.compute(os, foci.hull(os, M)), q, r).rows)
 
     return run
@@ -102,19 +102,19 @@ def _other_metric(metric: str, r: float) -> Callable:
 
 def _knn_jaccard(spark, sf):
     os = D.doc_shingles(spark, sf)
-    q = D.centers(os, 5)
+    q = D.asked(os)
     return _knn_out(scan.focal_knn(_coords(os, 3), q, 5).rows)
 
 
 def _range_url(spark, sf):
     os = D.url_words(spark, sf)
-    return _range_out(scan.focal_range(coords.compute(os, foci.hull(os, 4)), D.centers(os, 20), 25).rows)
+    return _range_out(scan.focal_range(coords.compute(os, foci.hull(os, 4)), D.asked(os), 25).rows)
 
 
 def _item30(method: str) -> Callable:
     def run(spark, sf):
         os = D.ObjectSet(_stored(D.item30(spark, sf).df.select("oid", "payload")), get("l2"), 30)
-        q = _stored(D.centers(os, 20))
+        q = _stored(D.asked(os))
         c = coords.compute(os, foci.hull(os, 9, sample=0.10)).stored()
         if method == "range":
             return _range_out(scan.focal_range(c, q, 0.5).rows)
@@ -188,7 +188,7 @@ def _axioms(kind: str) -> Callable:
 
 def _dimension_pairs(spark, sf):
     os = D.vec16(spark, sf)
-    fit = dimension.pairs(os, 300)
+    fit = dimension.pairs(os)
     return spark.createDataFrame([(round(fit.d2, 4), round(fit.intercept, 4), round(fit.r_lo, 6), round(fit.r_hi, 6))], "d2 double, intercept double, r_lo double, r_hi double")
 
 
@@ -203,9 +203,9 @@ def _foci_count_rule(spark, sf):
 
 def _radius_for_k(spark, sf):
     os = D.vec16(spark, sf)
-    fit = dimension.pairs(os, 300)
+    fit = dimension.pairs(os)
     r = dimension.radius_for_k(fit, os.df.count(), 10)
-    err = costs.radius_error(r, scan.plain_knn(os, D.centers(os, 20), 10), 10)
+    err = costs.radius_error(r, scan.plain_knn(os, D.asked(os), 10), 10)
     return err.select("qid", F.round("true_radius", 6).alias("true_radius"))
 
 
@@ -257,33 +257,33 @@ def _insert_then_query(spark, sf):
     os = _items(spark, sf)
     lower = _half(os, False)
     c = coords.insert(coords.compute(lower, foci.hull(lower, 5)), _half(os, True))
-    return _range_out(scan.focal_range(c.stored(), _stored(D.centers(os, 20)), 0.05).rows)
+    return _range_out(scan.focal_range(c.stored(), _stored(D.asked(os)), 0.05).rows)
 
 
 def _delete_then_query(spark, sf):
     os = _items(spark, sf)
     gone = _half(os, True).df.select("oid")
     c = coords.delete(coords.compute(os, foci.hull(os, 5)), gone)
-    return _range_out(scan.focal_range(c.stored(), _stored(D.centers(os, 20)), 0.05).rows)
+    return _range_out(scan.focal_range(c.stored(), _stored(D.asked(os)), 0.05).rows)
 
 
 def _rebase_then_query(spark, sf):
     os = _items(spark, sf)
     c = coords.rebase(coords.compute(os, foci.hull(os, 3)), foci.random(os, 4)).stored()
-    return _range_out(scan.focal_range(c, _stored(D.centers(os, 20)), 0.05).rows)
+    return _range_out(scan.focal_range(c, _stored(D.asked(os)), 0.05).rows)
 
 
 def _box_insert(spark, sf):
     os = _items(spark, sf)
     lower = _half(os, False)
     index = box_index.build(coords.compute(lower, foci.hull(lower, 5)), cap=512).insert(_half(os, True))
-    return _range_out(index.compact().range(_stored(D.centers(os, 20)), 0.05).rows)
+    return _range_out(index.compact().range(_stored(D.asked(os)), 0.05).rows)
 
 
 def _leaf_order_pages(spark, sf):
     """1 where leaf order needs no more object pages than arrival order, on average."""
     os = _items(spark, sf)
-    q = _stored(D.centers(os, 20))
+    q = _stored(D.asked(os))
     index = box_index.build(coords.compute(os, foci.hull(os, 5)), cap=256)
     search = index.range(q, 0.05)
     mean = lambda order: costs.pages(search, index.pages(order, 64)).agg(F.avg("object_pages").alias(order))
@@ -292,14 +292,14 @@ def _leaf_order_pages(spark, sf):
 
 def _filtered_knn(spark, sf):
     os = _vec(spark, sf).where(F.col("label") == 3)
-    q = D.centers(_vec(spark, sf), 20)
+    q = D.asked(_vec(spark, sf))
     return _knn_out(scan.focal_knn(coords.compute(os, foci.hull(os, 4)), q, 5).rows)
 
 
 def _filtered_range(spark, sf):
     os = D.doc_shingles(spark, sf).where(F.col("lang") == "fr")
     stored = D.ObjectSet(_stored(os.df.select("oid", "payload")), os.metric)
-    return _range_out(scan.focal_range(_coords(stored, 3), _stored(D.centers(stored, 10)), 0.5).rows)
+    return _range_out(scan.focal_range(_coords(stored, 3), _stored(D.asked(stored)), 0.5).rows)
 
 
 def self_join(c: coords.Coordinates, r: float, cells: float | None = None) -> DataFrame:
@@ -324,7 +324,7 @@ def _self_join(spark, sf):
 
 def _series_knn(spark, sf):
     os = D.ObjectSet(_stored(D.user_series(spark, sf).df), get("l2"), 30)
-    return _knn_out(scan.focal_knn(_coords(os, 5), _stored(D.centers(os, 10)), 5).rows)
+    return _knn_out(scan.focal_knn(_coords(os, 5), _stored(D.asked(os)), 5).rows)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

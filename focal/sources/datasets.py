@@ -114,6 +114,14 @@ def centers(os: ObjectSet, n: int = 20, salt: str = "q") -> DataFrame:
     return os.df.select(F.col("oid").alias("qid"), F.col("payload").alias("q")).orderBy(F.md5(F.concat(F.lit(salt), F.col("qid").cast("string"))), "qid").limit(n) if n else os.df.select(F.col("oid").alias("qid"), F.col("payload").alias("q"), key.alias("k")).drop("k")
 
 
+def asked(os: ObjectSet, of: int = 50, share: int = 500) -> DataFrame:
+    """(qid, q): every object whose id is divisible by ``of``; string ids have no number, a hash takes one in ``share``."""
+    oid = F.col("oid")
+    text = dict(os.df.dtypes)["oid"] == "string"
+    number = F.conv(F.substring(F.md5(F.concat(F.lit("q"), oid)), 1, 8), 16, 10).cast("long") if text else oid
+    return os.df.where(number % (share if text else of) == 0).select(oid.alias("qid"), F.col("payload").alias("q"))
+
+
 def read_any(spark: SparkSession, path: str, fmt: str, oid: str, payload: str, metric: str, dim: int | None = None, **options) -> ObjectSet:
     """An object set from parquet, csv, json or orc files."""
     rows = spark.read.format(fmt).options(**options).load(path)

@@ -96,7 +96,7 @@ def query_insert_range(spark: SparkSession, sf: str) -> DataFrame:
     kept = spark.read.parquet(f"{root}/out")
     arrived = D.ObjectSet(kept.select("oid", "payload"), get("l2"), 16)
     c = CO.Coordinates(kept.select("oid", *(f"c{j + 1}" for j in range(base.m))), arrived, base)
-    found = scan.focal_range(c, D.centers(os, 20), 0.53).rows
+    found = scan.focal_range(c, D.asked(os), 0.53).rows
     return found.select("qid", "oid", F.round("dist", 6).alias("dist"))
 
 
