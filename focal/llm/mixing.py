@@ -11,15 +11,19 @@ independent draws of equal parts of it, so no table of probabilities grows with
 Defined cases: null source is a source of its own; a source without characters has rate
 0; without given weights all sources that have characters weigh the same, and a source
 missing from given weights has rate 0; repeated rows of one id draw alike; a null id
-draws as the text ``null``; an empty table gives an empty one.
+draws as the text ``null``; an empty table gives an empty one; where docs have a column
+``copy`` or ``shuffle_key``, ours get an underscore more.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from . import cells as C
+
 MAX_RATE = 32
+BLOCK = 64  # draws of a document that one row makes
 MAX_BROADCAST_SOURCES = 20_000
 TERMS = 120  # of a Poisson distribution of mean MAX_RATE or less: what is beyond has less than 1e-30
 
@@ -49,22 +53,38 @@ def rates(docs: DataFrame, weights: dict[str, float] | None, epochs: float, sour
     return parts.withColumn("cdf", F.aggregate(F.sequence(F.lit(1), F.lit(TERMS)), zero, add)["cdf"]).select("r_source", "rate", "draws", "cdf")
 
 
+def free(name: str, taken: list[str]) -> str:
+    """name, with underscores where a column of that name exists."""
+    while name.lower() in {c.lower() for c in taken}:
+        name += "_"
+    return name
+
+
 def replicate(docs: DataFrame, weights: dict[str, float] | None = None, epochs: float = 1.0, seed: str = "mix", id_col: str = "doc_id", source: str = "source", text_col: str = "text") -> DataFrame:
     """docs, each as often as drawn, plus ``copy`` (from 1) and ``shuffle_key``, in the order of shuffle_key."""
-    table = rates(docs, weights, epochs, source, text_col)
-    ident = F.coalesce(F.col(id_col).cast("string"), F.lit("null"))
-    same = docs[source].eqNullSafe(F.col("r_source"))
-    if table.select("r_source").count() <= MAX_BROADCAST_SOURCES:
-        both = docs.join(F.broadcast(table), same)
+    table = C.saved(rates(docs, weights, epochs, source, text_col))
+    whole = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("d"))  # no column of docs can clash with ours
+    ident = F.coalesce(F.col(f"d.`{id_col}`").cast("string"), F.lit("null"))
+    same = F.col(f"d.`{source}`").eqNullSafe(F.col("r_source"))
+    if table.count() <= MAX_BROADCAST_SOURCES:
+        both = whole.join(F.broadcast(table), same)
     else:  # many sources: a shuffled join, each source's rows dealt over 32 salts
-        salted = docs.withColumn("__salt", F.pmod(F.xxhash64(ident), F.lit(32)))
-        both = salted.join(table.withColumn("__s", F.explode(F.sequence(F.lit(0), F.lit(31)))), same & (F.col("__salt") == F.col("__s"))).drop("__salt", "__s")
+        salted = whole.withColumn("salt", F.pmod(F.xxhash64(ident), F.lit(32)))
+        both = salted.join(table.withColumn("s", F.explode(F.sequence(F.lit(0), F.lit(31)))), same & (F.col("salt") == F.col("s")))
     draw = lambda i: F.size(F.filter("cdf", lambda x: x < uniform(F.lit(seed), ident, i.cast("string"))))
-    times = F.aggregate(F.sequence(F.lit(1), F.col("draws").cast("int")), F.lit(0), lambda acc, i: acc + draw(i))
-    counted = both.select(*(docs[c] for c in docs.columns), times.alias("__times")).where("__times > 0")
-    copies = counted.select(*docs.columns, F.explode(F.sequence(F.lit(1), F.col("__times"))).alias("copy"))
-    key = F.md5(F.concat_ws("|", F.lit(f"{seed}|order"), ident, F.col("copy").cast("string")))
-    return copies.withColumn("shuffle_key", key).orderBy("shuffle_key")
+    # draws in runs of BLOCK, a row each: a source with a tiny share of the texts can have any number of them
+    first = both.withColumn("run", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("draws") - 1) / BLOCK)))).withColumn("begin", F.col("run") * BLOCK)
+    last = F.least(F.col("draws"), F.col("begin") + BLOCK)
+    counted = first.withColumn("times", F.aggregate(F.sequence(F.col("begin") + 1, last), F.lit(0).cast("long"), lambda acc, i: acc + draw(i)))
+    few = counted.where((F.col("draws") <= BLOCK) & (F.col("times") > 0)).select("d", F.explode(F.sequence(F.lit(1).cast("long"), F.col("times"))).alias("no"))
+    many = counted.where((F.col("draws") > BLOCK) & (F.col("times") > 0))
+    # copies of a document with several runs are numbered run by run
+    upto = F.coalesce(F.sum("times").over(Window.partitionBy(ident, F.xxhash64("d")).orderBy("run").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    numbered = many.withColumn("upto", upto).select("d", F.explode(F.sequence(F.col("upto") + 1, F.col("upto") + F.col("times"))).alias("no"))
+    copies = few.unionByName(numbered)
+    key = F.md5(F.concat_ws("|", F.lit(f"{seed}|order"), ident, F.col("no").cast("string")))
+    copy, order = free("copy", docs.columns), free("shuffle_key", docs.columns)
+    return copies.select(*(F.col(f"d.`{c}`").alias(c) for c in docs.columns), F.col("no").cast("int").alias(copy), key.alias(order)).orderBy(F.col(order))
 
 
 def op2_mixing(spark, sf_dir: str) -> DataFrame:

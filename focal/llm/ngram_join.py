@@ -22,7 +22,7 @@ with its hub and undecided by the bounds, is compared pair by pair, in blocks.)
 
 Defined cases: null or empty text: no shingle, linked with nothing; fewer words than
 ``width``: the whole sequence is the one shingle; rows of one id are one document per
-text; null ids come last and are returned as null; extra columns are ignored.
+text; ``keep_one`` decides by row and leaves exactly one of a group; null ids come last and are returned as null; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -37,7 +37,7 @@ from . import vectext as V
 from .components import components, extend
 
 BLOCK = 64
-DIGEST = "doc_id long, n_shingles long, node long, side long"
+DIGEST = "doc_id long, rid long, n_shingles long, node long, side long"
 ACTIVE = "node long, n int, grams binary, tokens array<long>, places array<int>"
 PAIRS = "a long, b long, sure boolean"
 
@@ -77,7 +77,7 @@ def _digest(width: int):
             for a, b in V.row_slices(np.diff(offsets), C.SLICE_BYTES):
                 sets = shingles(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], width)
                 one, two = set_hash(sets)
-                yield pa.RecordBatch.from_arrays([batch.column(0)[a:b], pa.array([len(s) for s in sets], pa.int64()), pa.array(one.view(np.int64)), pa.array(two.view(np.int64))], names=["doc_id", "n_shingles", "node", "side"])
+                yield pa.RecordBatch.from_arrays([batch.column(0)[a:b], batch.column(2)[a:b], pa.array([len(s) for s in sets], pa.int64()), pa.array(one.view(np.int64)), pa.array(two.view(np.int64))], names=["doc_id", "rid", "n_shingles", "node", "side"])
 
     return run
 
@@ -278,7 +278,14 @@ def _rest(percent: int):
 
 def similar_groups(docs: DataFrame, width: int = 3, percent: int = 90, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id (least id reachable by links of Jaccard >= percent / 100)."""
-    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
+    found = _classes(docs, width, percent, id_col, text_col)
+    return found.select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+
+
+def _classes(docs: DataFrame, width: int, percent: int, id_col: str, text_col: str) -> DataFrame:
+    """(doc_id, rid, n_shingles, component_id, component): every row, rid a hash of its id and text."""
+    ident = F.col(f"`{id_col}`").cast("long")
+    rows = docs.select(ident.alias("id"), F.col(f"`{text_col}`").alias("text"), F.xxhash64(ident, F.col(f"`{text_col}`")).alias("rid"))
     _, chars = C.sizes(rows)
     chunks, buckets = max(1, -(-chars // C.CHUNK_CHARS)), max(1, -(-chars // (6 * C.BUCKET_HASHES)))
     digest = C.saved(rows.mapInArrow(_digest(width), DIGEST))
@@ -310,15 +317,25 @@ def similar_groups(docs: DataFrame, width: int = 3, percent: int = 90, id_col: s
     ids = digest.groupBy("node").agg(F.min("doc_id").alias("least"))
     groups = ids.join(final, "node", "left").select("node", "least", F.coalesce("comp", "node").alias("comp"))
     least = groups.groupBy("comp").agg(F.min("least").alias("component_id"))
-    named = groups.join(least, "comp").select(F.col("node").alias("g_node"), "component_id")
-    return digest.join(named, F.col("node") == F.col("g_node"), "left").select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+    named = groups.join(least, "comp").select(F.col("node").alias("g_node"), "component_id", F.col("comp").alias("component"))
+    return digest.join(named, F.col("node") == F.col("g_node"), "left").select("doc_id", "rid", "n_shingles", "component_id", "component")
 
 
 def keep_one(docs: DataFrame, width: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """docs without those whose group has a document with a smaller id."""
-    groups = similar_groups(docs, width, percent, id_col, text_col)
-    gone = groups.where(F.col("component_id") < F.col("doc_id")).select(F.col("doc_id").alias("__gone")).distinct()
-    return docs.join(gone, docs[id_col] == gone["__gone"], "left_anti")
+    """docs with one row of every group: the least id's, null ids last, of equal ids the least hash of the text, of rows
+    alike in id and text any one.  Rows without a shingle stay."""
+    found = C.saved(_classes(docs, width, percent, id_col, text_col).where("n_shingles > 0").select(F.coalesce("doc_id", F.lit(C.NO_ID)).alias("k_id"), F.col("rid").alias("k_rid"), "component"))
+    rows = found.groupBy("k_id", "k_rid", "component").agg(F.count(F.lit(1)).alias("n"))
+    keep = rows.groupBy("component").agg(F.min(F.struct("k_id", "k_rid")).alias("keep")).withColumnRenamed("component", "kept")
+    judged = rows.join(keep, F.col("component") == F.col("kept")).withColumn("stays", (F.col("k_id") == F.col("keep.k_id")) & (F.col("k_rid") == F.col("keep.k_rid")))
+    spots = C.saved(judged.where(~F.col("stays") | (F.col("n") > 1)).select("k_id", "k_rid", "stays"))
+    whole = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("d"))
+    ident = F.col(f"d.`{id_col}`").cast("long")
+    tagged = whole.withColumn("i", F.coalesce(ident, F.lit(C.NO_ID))).withColumn("r", F.xxhash64(ident, F.col(f"d.`{text_col}`")))
+    at = (F.col("i") == F.col("k_id")) & (F.col("r") == F.col("k_rid"))
+    alone = tagged.join(spots, at, "left_anti")
+    once = tagged.join(spots.where("stays"), at, "left_semi").dropDuplicates(["i", "r"])
+    return alone.unionByName(once).select("d.*")
 
 
 def op7_ngram_join(spark, sf_dir: str) -> DataFrame:

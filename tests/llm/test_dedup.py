@@ -294,3 +294,12 @@ def test_alignment_is_an_upper_bound_of_the_edit_distance():
         y = " ".join(w)
         assert line_dedup.alignment_cost(x, y, 10**6) >= edit(x, y)
     assert line_dedup.alignment_cost("a b c", "a b c", 0) == 0 and line_dedup.alignment_cost("alpha beta gamma", "alpha bexa gamma", 5) == 1
+
+
+def test_keep_one_leaves_exactly_one_row_of_a_group(spark):
+    a, b = "one two three four five six seven", "eight nine ten eleven twelve thirteen"
+    rows = [(4, a), (4, b), (3, a), (None, a), (None, b), (None, b), (9, "alone in the world of all texts"), (9, "alone in the world of all texts"), (5, ""), (5, ""), (None, None)]
+    frame = spark.createDataFrame([(i, t, k) for k, (i, t) in enumerate(rows)], "doc_id long, text string, component long")
+    got = sorted(((r["doc_id"] is None, r["doc_id"] or 0), r["text"]) for r in ngram_join.keep_one(frame).where("text <> ''").collect())
+    assert got == [((False, 3), a), ((False, 4), b), ((False, 9), "alone in the world of all texts")]
+    assert ngram_join.keep_one(frame).count() == 6 and ngram_join.keep_one(frame).columns == frame.columns

@@ -346,3 +346,13 @@ def test_decontamination_by_single_words_and_without_any_anchor(spark):
     rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     got = {r["doc_id"]: r["first_item"] for r in decontaminate.mark(rows, bench).collect()}
     assert got == {0: 1, 1: 2, 2: 2, 3: 3, 4: None, 5: None, 6: None}
+
+
+def test_mixing_with_clashing_columns_and_a_tiny_source(spark, monkeypatch):
+    monkeypatch.setattr(mixing, "BLOCK", 2)
+    names = ["copy", "cdf", "draws", "rate", "r_source", "times", "no", "d", "run"]
+    rows = [(0, "x", "tiny", *names)] + [(i, "y" * 40, "big", *names) for i in range(1, 60)]
+    frame = spark.createDataFrame(rows, "doc_id long, text string, source string, " + ", ".join(f"{c} string" for c in names))
+    got = mixing.replicate(frame).collect()
+    tiny = sorted(r["copy_"] for r in got if r["source"] == "tiny")
+    assert all(r[c] == c for r in got for c in names) and tiny == list(range(1, len(tiny) + 1)) and 1000 < len(tiny) < 1400
