@@ -6,18 +6,27 @@ in links.  The node whose children's densities sum highest is the core; the lowe
 density on the path from it to the body is the threshold, and beside the core every
 child of a path node whose density reaches the threshold counts as content.  Parts
 that are never article text (menus, forms, notices, adverts, reader comments, ...) are
-taken out before, by element, role and the words of class and id.
+taken out before, by element, role and the words of class and id.  A form that holds
+most of the page's prose is the page's own wrapper and stays, and so does a part of an
+article whose name is noise in one sense only (``WEAK``) if it reads as prose: enough
+characters, next to none of them in links.
+
+The reader is linear in the length of the page: every tag is taken in one pass without
+going back, and elements nested deeper than ``MAX_DEPTH`` become siblings, as in browsers.
 
 Defined cases: null or empty html gives an empty text; text without any tag is the
-text; unclosed and misnested elements close as in browsers (a block start ends an open
-paragraph, an item ends the item before); unknown elements are inline; of two equal
-sums the outer node wins; extra columns are ignored, repeated rows stay.
+text; a quote opens a value only after an equals sign and one that never closes is an
+ordinary character; a tag cut off by the end of the page is no text; unclosed and
+misnested elements close as in browsers (a block start ends an open paragraph, an item
+ends the item before); unknown elements are inline; of two equal sums the outer node
+wins; extra columns are ignored, repeated rows stay.
 """
 
 from __future__ import annotations
 
 import math
 import re
+from collections import Counter
 from html import unescape
 
 import pyarrow as pa
@@ -26,15 +35,21 @@ from pyspark.sql import functions as F
 
 RESULT = "page_id long, url string, text string, n_chars long, density double"
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style noscript iframe template textarea title svg math object select xmp noembed noframes".split())
+RAW = frozenset("script style noscript iframe template textarea title svg annotation object select xmp noembed noframes".split())
 BLOCK = frozenset(
     "address article aside blockquote body center dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hgroup hr html legend li main menu nav ol p pre section summary table tbody td tfoot th thead tr ul caption".split()
 )
-NOISE_TAGS = frozenset("nav footer aside form button dialog menu head fieldset input".split())
+NOISE_TAGS = frozenset("nav footer aside button dialog menu head input".split())
+FORMS = frozenset(("form", "fieldset"))
 NOISE_ROLES = frozenset("navigation banner contentinfo complementary search form dialog alert alertdialog menu menubar".split())
 NOISE_WORDS = frozenset(
     "ad ads advert adverts advertisement advertising adsense sponsor sponsored banner promo promotion cookie cookies consent gdpr notice notices popup modal overlay sidebar menu nav navbar navigation breadcrumb breadcrumbs footer header masthead comment comments disqus reply replies respond share sharing social related recommended recommendations newsletter subscribe signup login form search pagination pager toolbar widget skip copyright alert".split()
 )
+#: of these, words that also name parts of an article (related work, share price, notice period)
+WEAK = frozenset("related recommended recommendations share sharing social notice notices alert header reply respond search form skip banner menu copyright".split())
+PROSE_CHARS = 140
+LINKED = 0.05  # of the characters of a part that reads as prose
+MAX_DEPTH = 512
 #: element: (elements it closes when open, elements that stop the search)
 CLOSES = {
     "li": (("li",), ("ul", "ol", "menu")), "dt": (("dt", "dd"), ("dl",)), "dd": (("dt", "dd"), ("dl",)), "tr": (("tr", "td", "th"), ("table",)),
@@ -42,26 +57,36 @@ CLOSES = {
     "thead": (("tbody", "thead", "tfoot", "tr", "td", "th"), ("table",)), "tfoot": (("tbody", "thead", "tfoot", "tr", "td", "th"), ("table",)), "option": (("option",), ()), "body": (("head",), ()),
 }
 PARAGRAPH_STOPS = frozenset(("table", "td", "th", "button", "caption", "html", "object"))
-TAG = re.compile(r"""<(/?)([a-zA-Z][^\s/>]*)((?:[^>"']|"[^"]*"|'[^']*')*)>|<!--.*?(?:-->|$)|<!\[CDATA\[.*?(?:\]\]>|$)|<[!?/][^>]*>?""", re.S)
-ATTR = re.compile(r"""([^\s"'<>/=]+)\s*(?:=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'=<>`]+)))?""")
+TAG = re.compile(
+    r"""<(/?)([a-zA-Z][^\s/>]*+)((?:[^>"'=]++|=\s*+(?:"[^"]*+"|'[^']*+')?+|["'])*+)(?:>|\Z)"""
+    r"""|<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?/][^>]*+>?""",
+    re.S,
+)
+ATTR = re.compile(r"""([^\s"'<>/=]++)\s*+(?:=\s*+(?:"([^"]*+)"|'([^']*+)'|([^\s>]++)))?+""")
 SPLIT = re.compile(r"[a-z]+|[A-Z][a-z]*")
 
 
 def is_noise(tag: str, attrs: str, inside_article: bool) -> int:
-    """2: never content; 1: by its name only (kept if it holds most of the page); 0: not noise."""
+    """2: never content; 1: by its name only (kept if it holds most of the page); -1: by a name that can be meant otherwise; 0: not noise."""
     if tag in NOISE_TAGS or (tag == "header" and not inside_article):
         return 2
+    found = int(tag in FORMS)
     if not attrs or tag in ("html", "body", "article", "main"):
-        return 0
-    found = 0
+        return found
     for m in ATTR.finditer(attrs):
         name, value = m[1].lower(), m[2] or m[3] or m[4] or ""
         if name == "hidden" or (name == "aria-hidden" and value == "true") or (name == "style" and re.search(r"display\s*:\s*none|visibility\s*:\s*hidden", value)):
             return 2
         if name == "role" and value.lower() in NOISE_ROLES:
-            return 2
-        if name in ("class", "id") and any(w.lower() in NOISE_WORDS for w in SPLIT.findall(value)):
-            found = 1
+            return 1 if tag in FORMS else 2
+        if name in ("class", "id"):
+            words = {w.lower() for w in SPLIT.findall(value)}
+            named = words & NOISE_WORDS
+            if named:
+                # the other words of the name can give it another sense, inside an article only
+                found = found or (-1 if inside_article and named <= WEAK and words != named else 1)
+                if not named <= WEAK:
+                    found = 1
     return found
 
 
@@ -72,6 +97,7 @@ def main_text(html: str | None) -> tuple[str, float]:
     tags, parent, noise, links = ["#root"], [-1], [0], [False]
     stack, events = [0], []  # events: None between blocks, else (node, text)
     articles = 0
+    opened = Counter()
     at, end = 0, len(html)
 
     def pop_to(depth: int) -> None:
@@ -79,6 +105,7 @@ def main_text(html: str | None) -> tuple[str, float]:
         while len(stack) > depth:
             k = stack.pop()
             articles -= tags[k] in ("article", "main")
+            opened[tags[k]] -= 1
             if tags[k] in BLOCK:
                 events.append(None)
 
@@ -91,7 +118,7 @@ def main_text(html: str | None) -> tuple[str, float]:
             continue
         name = name.lower()
         if m[1]:
-            for d in range(len(stack) - 1, 0, -1):
+            for d in range(len(stack) - 1 if opened[name] else 0, 0, -1):
                 if tags[stack[d]] == name:
                     pop_to(d)
                     break
@@ -100,11 +127,11 @@ def main_text(html: str | None) -> tuple[str, float]:
             continue
         if name in RAW:
             if not m[3].endswith("/"):
-                close = re.compile(rf"</{re.escape(name)}\s*[^>]*>", re.I).search(html, at)
+                close = re.compile(rf"</{re.escape(name)}(?=[\s/>]|\Z)[^>]*+(?:>|\Z)", re.I).search(html, at)
                 at = close.end() if close else end
             continue
         if name in BLOCK:
-            for d in range(len(stack) - 1, 0, -1):
+            for d in range(len(stack) - 1 if opened["p"] else 0, 0, -1):
                 t = tags[stack[d]]
                 if t == "p":
                     pop_to(d)
@@ -114,7 +141,7 @@ def main_text(html: str | None) -> tuple[str, float]:
             events.append(None)
         if name in CLOSES:
             ends, stops = CLOSES[name]
-            for d in range(len(stack) - 1, 0, -1):
+            for d in range(len(stack) - 1 if any(opened[t] for t in ends) else 0, 0, -1):
                 t = tags[stack[d]]
                 if t in stops:
                     break
@@ -126,7 +153,10 @@ def main_text(html: str | None) -> tuple[str, float]:
             if name == "br":
                 events.append((stack[-1], " "))
             continue
+        if len(stack) > MAX_DEPTH:
+            pop_to(MAX_DEPTH)
         k = len(tags)
+        opened[name] += 1
         tags.append(name)
         parent.append(stack[-1])
         noise.append(is_noise(name, m[3], articles > 0))
@@ -143,14 +173,24 @@ def main_text(html: str | None) -> tuple[str, float]:
         if e is not None:
             own[e[0]] += sum(map(len, e[1].split()))
     # parts named like noise stay if they hold a main heading or an article and most of what is not noise by itself
-    whole, prose = own[:], [t in ("h1", "article", "main") for t in tags]
+    whole, linked, prose = own[:], [o if a else 0 for o, a in zip(own, links)], [t in ("h1", "article", "main") for t in tags]
+    written = [t == "p" and o >= PROSE_CHARS for t, o in zip(tags, own)]
     for k in range(n - 1, 0, -1):
         if noise[k] < 2:
             whole[parent[k]] += whole[k]
+            linked[parent[k]] += linked[k]
             prose[parent[k]] |= prose[k]
+            written[parent[k]] |= written[k]
+
+    def unfit(k: int) -> bool:
+        if noise[k] < 0:
+            return whole[k] < PROSE_CHARS or linked[k] > LINKED * whole[k]
+        page = prose[k] or (tags[k] in FORMS and written[k])
+        return noise[k] == 2 or (noise[k] == 1 and not (page and whole[k] > 0.6 * whole[0]))
+
     out = [False] * n
     for k in range(1, n):
-        out[k] = out[parent[k]] or noise[k] == 2 or (noise[k] == 1 and not (prose[k] and whole[k] > 0.6 * whole[0]))
+        out[k] = out[parent[k]] or unfit(k)
     chars, link_chars, count, link_count = [0] * n, [0] * n, [0] * n, [0] * n
     for k in range(n - 1, -1, -1):
         if out[k]:

@@ -1,5 +1,6 @@
 import math
 import random
+import time
 import struct
 from collections import Counter
 from hashlib import md5
@@ -33,6 +34,49 @@ def test_html(html, text):
     assert html_extract.main_text(html)[0] == text
 
 
+LONG = "Plain words of a paragraph that goes on for a while and links to nothing, " * 3
+
+
+@pytest.mark.parametrize(
+    "html,text",
+    [
+        ("<p data-t=don't>hello</p>", "hello"),
+        ("<p title=\"a > b\" data-t=it's>one</p><p>two</p>", "one\n\ntwo"),
+        ("<p>seen</p><p class='x", "seen"),
+        (f"<body><form id=page><h2>T</h2><p>{LONG}</p><p>{LONG}</p></form></body>", f"T\n\n{LONG.strip()}\n\n{LONG.strip()}"),
+        (f"<article><p>{LONG}</p><section id='related-work'><p>{LONG}</p></section><form>mail <input></form></article>", f"{LONG.strip()}\n\n{LONG.strip()}"),
+        (f"<article><p>{LONG}</p><section class='related-posts'><p><a href=x>{LONG}</a></p></section></article>", LONG.strip()),
+        ("<article><p>so <math><mi>x</mi></math> is</p></article>", "so x is"),
+    ],
+)
+def test_html_reader(html, text):
+    assert html_extract.main_text(html)[0] == text
+
+
+def made_page(rnd, named: bool) -> tuple[str, str]:
+    """A page and its article; named: whether class names tell what the parts around it are."""
+    blocks = [sentence(rnd, rnd.randint(30, 80)) for _ in range(rnd.randint(3, 8))]
+    name = lambda x: f" class='{x}'" if named else f" class='c{rnd.randrange(10**6)}'"
+    links = "".join(f"<li><a href='/{i}'>{sentence(rnd, 4)}</a></li>" for i in range(12))
+    body = f"<div{name('menu')}><ul>{links}</ul></div><div{name('content')}>" + "".join(f"<p>{b}</p>" for b in blocks) + f"</div><div{name('sidebar')}><ul>{links}</ul></div>"
+    return f"<html><head><title>t</title></head><body>{body}</body></html>", "\n\n".join(blocks)
+
+
+@pytest.mark.parametrize("named", [True, False])
+def test_html_density_finds_articles_without_telling_names(named):
+    rnd = random.Random(3)
+    for _ in range(40):
+        html, text = made_page(rnd, named)
+        assert html_extract.main_text(html)[0] == text
+
+
+@pytest.mark.parametrize("unit", ['<a b="', "<a ", "</script ", "<script></script ", "<div>", "<p><button><div>", "<!--", "<a b='c\" ", "<li><ul>"])
+def test_html_time_grows_with_length(unit):
+    begin = time.perf_counter()
+    html_extract.main_text(unit * 50_000)
+    assert time.perf_counter() - begin < 20
+
+
 def test_html_frame(spark):
     rows = spark.createDataFrame([(1, "u", "<p>x</p>", "extra"), (None, None, None, None), (1, "u", "<p>x</p>", "extra")], "page_id long, url string, html string, text string")
     got = html_extract.extract(rows).collect()
