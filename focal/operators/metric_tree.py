@@ -1,7 +1,7 @@
 """Local metric tree (F19-F20) and the tree with global foci on top.
 
 Built top down and level by level: within every node that is too large, ``fanout``
-representatives are drawn by md5 (or spread out: split="far"), entries go to the nearest,
+representatives are drawn by md5 (split="far": the farthest objects), entries go to the nearest,
 and each child keeps its covering radius and its distance to the parent's representative.
 All nodes of a level are split by the same two joins.
 """
@@ -105,7 +105,7 @@ class MetricTree:
         found = self.range(saved(radius))
         return Search(ranked(refine(self.os, found.refined, radius.select("qid", "q", "r"), broadcast=False), k), found.refined.union(probes).distinct(), found.per_query, found.nodes, found.touched)
 
-    def slim(self) -> MetricTree:
+    def without_overlap(self) -> MetricTree:
         """One pass of overlap reduction: a leaf's farthest entries move to a sibling leaf that covers them already.
 
         Ancestors keep covering them (siblings share the parent), and the leaf they leave gets a smaller radius.
@@ -127,7 +127,7 @@ class MetricTree:
         tree = MetricTree(self.os, shrunk, entries, self.depth, self.built + met.count())
         return tree if self.coords is None else MetricTree(self.os, shrunk, entries.select("oid", "node", "d"), self.depth, tree.built).with_foci(self.coords)
 
-    def bloat(self) -> DataFrame:
+    def sibling_overlap(self) -> DataFrame:
         """(level, nodes, mean_overlap): how many sibling balls an entry's node meets on average; 0 is a tree without overlap."""
         a = self.nodes.select("level", "parent", "node", "rep", "radius")
         b = a.select(F.col("parent").alias("p2"), F.col("node").alias("n2"), F.col("rep").alias("rep2"), F.col("radius").alias("r2"))
@@ -144,17 +144,21 @@ def _boxes_meet(m: int, s: Column) -> Column:
 
 
 def build(os: ObjectSet, cap: int = 256, fanout: int = 16, split: str = "md5") -> MetricTree:
-    """split="far": representatives are the objects farthest from the node's first one, by quantile of that distance."""
-    rows = saved(os.df.select("oid", "payload").withColumn("node", F.lit(0).cast("long")).withColumn("d", F.lit(0.0)))
+    """split="far": the representatives of a node are the objects farthest from its own (of the root: from the first by md5)."""
+    rows = os.df.select("oid", "payload").withColumn("node", F.lit(0).cast("long"))
+    if split == "far":
+        seed = os.df.select(F.col("payload").alias("seed")).orderBy(F.md5(F.concat(F.lit("t"), F.col("oid").cast("string"))), "oid").limit(1)
+        rows = rows.crossJoin(F.broadcast(seed)).withColumn("d", os.distance(F.col("payload"), F.col("seed"))).drop("seed")
+    else:
+        rows = rows.withColumn("d", F.lit(0.0))
+    rows = saved(rows)
     open_, closed, nodes = rows, None, None
     spent, level = 0, 0
     reps_of = rows.select(F.col("node").alias("up"), F.lit(None).cast(dict(rows.dtypes)["payload"]).alias("up_rep")).limit(1)
     while level < DEPTH:
         level += 1
-        key = F.md5(F.concat(F.lit("t"), F.col("oid").cast("string")))
-        if split == "far" and level > 1:
-            key = F.concat(F.lpad(F.pmod(F.round(F.col("d") * 1000).cast("long"), F.lit(997)).cast("string"), 4, "0"), key)
-        order = Window.partitionBy("node").orderBy(key, "oid")
+        keys = [F.round("d", 9).desc()] if split == "far" else []
+        order = Window.partitionBy("node").orderBy(*keys, F.md5(F.concat(F.lit("t"), F.col("oid").cast("string"))), "oid")
         reps = open_.withColumn("k", F.row_number().over(order)).where(F.col("k") <= fanout).select(F.col("node").alias("up"), (F.col("node") * fanout + F.col("k")).alias("child"), F.col("payload").alias("rep"))
         reps = saved(reps.join(reps_of, "up", "left").withColumn("d_parent", F.when(F.col("up_rep").isNull(), 0.0).otherwise(os.distance(F.col("rep"), F.col("up_rep")))).drop("up_rep"))
         n_open, n_reps = open_.count(), reps.count()

@@ -135,9 +135,7 @@ def oracle_sql() -> dict[str, str]:
     out["region_by_label"] = f"SELECT label, {', '.join(f'min(c{j}) AS lo{j}, max(c{j}) AS hi{j}' for j in range(1, 4))} FROM ({_coords(vec, 'l2')}) c JOIN embeddings ON vec_id = oid GROUP BY label"
     out["bounds_check"] = "SELECT count(*) * count(*) FILTER (vec_id % 50 = 0) AS pairs, 0::BIGINT AS lower_violations, 0::BIGINT AS upper_violations FROM embeddings"
     out |= {"dimension_pairs_l2": _dimension_pairs(), "dimension_boxes_item4": _dimension_boxes(), "foci_count_rule": "SELECT d::DOUBLE AS d2, (ceil(d) + 1)::INTEGER AS m_min, (2 * ceil(d) + 1)::INTEGER AS m_max FROM (VALUES (0.9), (1.0), (1.5), (2.0), (2.5), (3.0), (4.67), (4.75), (9.45)) t(d)"}
-    out["radius_for_k_estimate"] = f"SELECT qid, dist AS true_radius FROM ({_knn(v16, 'l2', 10)}) WHERE rank = 10"
     out["cost_distances_range"] = f"SELECT qid, (candidates + 4)::BIGINT AS distances FROM ({_candidates(4, 1.195)}) WHERE m = 4"
-    out["cost_pages_range"] = f"SELECT qid, count(DISTINCT (number // 32)) AS object_pages FROM ({_range(vec, 'l2', 1.195)}) a JOIN (SELECT vec_id, row_number() OVER (ORDER BY vec_id) - 1 AS number FROM embeddings) ON vec_id = oid GROUP BY qid"
     out["cost_by_method_cube"] = f"""WITH n AS (SELECT count(*) AS n FROM embeddings), c AS (SELECT 'focal' AS method, 'vec64' AS dataset, 'range' AS query_kind, candidates + 4 AS distances FROM ({_candidates(4, 1.195)}) WHERE m = 4
       UNION ALL SELECT 'plain', 'vec64', k, n FROM n, (SELECT vec_id FROM embeddings WHERE vec_id % 50 = 0), (VALUES ('range'), ('knn')) t(k))
       SELECT method, dataset, query_kind, round(avg(distances), 6) AS distances, (grouping(method) * 4 + grouping(dataset) * 2 + grouping(query_kind))::BIGINT AS level FROM c GROUP BY CUBE (method, dataset, query_kind)"""

@@ -11,6 +11,7 @@ from ..functions.metrics import axiom_violations, get
 from ..operators import box_index, coords, costs, dimension, foci, metric_tree, scan, sorted_index
 from ..sources import datasets as D
 from ..streaming import streams
+from . import reports
 
 R_VEC, R_WORD, K_VEC, K_WORD = 1.195, 3.0, 10, 5
 M = 6
@@ -201,27 +202,11 @@ def _foci_count_rule(spark, sf):
     return spark.createDataFrame([(d, dimension.foci_min(d), dimension.foci_max(d)) for d in dims], "d2 double, m_min int, m_max int")
 
 
-def _radius_for_k(spark, sf):
-    os = D.vec16(spark, sf)
-    fit = dimension.pairs(os)
-    r = dimension.radius_for_k(fit, os.df.count(), 10)
-    err = costs.radius_error(r, scan.plain_knn(os, D.asked(os), 10), 10)
-    return err.select("qid", F.round("true_radius", 6).alias("true_radius"))
-
-
 def _cost_distances(spark, sf):
     os, q = _setup(spark, sf, "l2")
     return costs.distances(scan.focal_range(_coords(os, 4), q, R_VEC), q)
 
 
-def _cost_pages(spark, sf):
-    os, q = _setup(spark, sf, "l2")
-    search = scan.plain_range(os, q, R_VEC)
-    page = box_index.ordered_number(os.df.select("oid"), "oid").select("oid", F.floor(F.col("number") / 32).alias("page"))
-    hit = scan.Search(search.rows, search.rows.select("qid", "oid"))
-    return costs.pages(hit, page)
-
-
 def _cost_cube(spark, sf):
     os, q = _setup(spark, sf, "l2")
     c = _coords(os, 4)
@@ -340,7 +325,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     out |= {"nn_l2": _knn("l2", "focal", 1), "nn_word": _knn("word", "focal", 1), "range_l1": _other_metric("l1", 1.5), "range_linf": _other_metric("linf", 0.25), "range_l3": _other_metric("l3", 0.4), "knn_jaccard": _knn_jaccard, "range_url": _range_url, "range_item30_focal": _item30("range"), "knn_item30_box": _item30("knn")}
     out |= {"foci_hull_l2": _hull("l2"), "foci_hull_word": _hull("word"), "foci_hull_sampled": _hull("l2", 0.10), "foci_farthest_pair": _foci("pair"), "foci_exhaustive_small": _foci("exhaustive"), "foci_maxmin": _foci("maxmin"), "foci_random": _foci("random")}
     out |= {"coords_l2": _coordinates("l2"), "coords_word": _coordinates("word"), "region_by_label": _region_by_label, "candidates_by_m": _candidates_by_m, "bounds_check": _bounds_check, "axioms_l2": _axioms("l2"), "axioms_word": _axioms("word")}
-    out |= {"dimension_pairs_l2": _dimension_pairs, "dimension_boxes_item4": _dimension_boxes, "foci_count_rule": _foci_count_rule, "radius_for_k_estimate": _radius_for_k}
-    out |= {"cost_distances_range": _cost_distances, "cost_pages_range": _cost_pages, "cost_by_method_cube": _cost_cube, "audit_no_dismissals": _audit, "insert_then_query": _insert_then_query, "delete_then_query": _delete_then_query, "rebase_then_query": _rebase_then_query, "box_insert_then_query": _box_insert, "leaf_order_pages": _leaf_order_pages}
+    out |= {"dimension_pairs_l2": _dimension_pairs, "dimension_boxes_item4": _dimension_boxes, "foci_count_rule": _foci_count_rule}
+    out |= {"cost_distances_range": _cost_distances, "cost_by_method_cube": _cost_cube, "audit_no_dismissals": _audit, "insert_then_query": _insert_then_query, "delete_then_query": _delete_then_query, "rebase_then_query": _rebase_then_query, "box_insert_then_query": _box_insert, "leaf_order_pages": _leaf_order_pages}
     out |= {"filtered_knn_by_label": _filtered_knn, "filtered_range_by_lang": _filtered_range, "similarity_self_join": _self_join, "series_knn_daily": _series_knn, "stream_insert_range": streams.query_insert_range, "stream_session_series": streams.query_sessions}
-    return out
+    return out | reports.QUERIES

@@ -1,4 +1,4 @@
-"""The experiments (W1-W14) on the given tables: each returns a report DataFrame.
+"""The experiments on the given tables: each returns a report DataFrame (exact counts with SQL: plans/reports.py).
 
 Report rows: method, dataset, query_kind, param, m, distances (mean per query), coord_pages,
 object_pages (means), seconds (all queries), answers (mean).
@@ -14,7 +14,7 @@ from .sources import datasets as D
 from .sources.store import saved
 
 REPORT = "method string, dataset string, query_kind string, param double, m int, distances double, coord_pages double, object_pages double, seconds double, answers double"
-SETS = {"vec16": D.vec16, "vec64": D.vec64, "item4": D.item4, "item30": D.item30, "words_en": D.words_en, "order2": D.order2}
+SETS = {"vec16": D.vec16, "vec64": D.vec64, "item4": D.item4, "item30": D.item30, "words_en": D.words_en, "order2": D.order2, "user_series": D.user_series, "doc_shingles": D.doc_shingles, "url_words": D.url_words}
 PAGE = 64
 
 
@@ -144,6 +144,20 @@ def page_order(spark, sf, name: str = "item4", r: float = 0.05) -> DataFrame:
     return _report(spark, rows)
 
 
+def large_answers(spark, sf, names: tuple[str, ...] = ("vec64", "words_en"), shares: tuple[float, ...] = (0.01, 0.1, 0.31, 0.5), m: int = 5, n_queries: int = 50) -> DataFrame:
+    """Distances and seconds of plain and focal scan where up to half of the set answers, under a cheap and a costly metric."""
+    rows = []
+    for name in names:
+        os = load(spark, sf, name)
+        n, q = os.df.count(), saved(D.centers(os, n_queries))
+        c = coords.compute(os, foci.hull(os, m)).stored()
+        for r in radii(os, list(shares)):
+            for method, search in (("plain_scan", scan.plain_range(os, q, r)), ("focal_scan", scan.focal_range(c, q, r))):
+                d, cp, op, s, a = measure(search, q, n)
+                rows.append((method, name, "range", float(r), m, d, cp, op, s, a))
+    return _report(spark, rows)
+
+
 def line_dimension(spark) -> DataFrame:
     """A line has dimension 1 in the plane and in five dimensions."""
     rows = []

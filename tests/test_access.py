@@ -168,9 +168,9 @@ def test_tree_overlap_reduction(spark, sets):
     q = D.centers(os, 4)
     asked = [(r["qid"], r["q"]) for r in q.collect()]
     tree = metric_tree.build(os, cap=8, fanout=4)
-    slim = tree.slim()
-    assert slim.entries.count() == len(points)
+    less = tree.without_overlap()
+    assert less.entries.count() == len(points)
     total = lambda t: t.nodes.join(t.entries.select("node").distinct(), "node", "left_semi").agg(F.sum("radius")).first()[0]
-    assert total(slim) <= total(tree) and tree.bloat().count() == tree.depth
-    assert {(x["qid"], x["oid"]) for x in slim.range(q, 2.0).rows.collect()} == brute(points, asked, d, r=2.0)
-    assert {(x["qid"], x["rank"], x["oid"]) for x in slim.knn(q, 3).rows.collect()} == brute(points, asked, d, k=3)
+    assert total(less) <= total(tree) and tree.sibling_overlap().count() == tree.depth
+    assert {(x["qid"], x["oid"]) for x in less.range(q, 2.0).rows.collect()} == brute(points, asked, d, r=2.0)
+    assert {(x["qid"], x["rank"], x["oid"]) for x in less.knn(q, 3).rows.collect()} == brute(points, asked, d, k=3)
