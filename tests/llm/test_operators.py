@@ -178,6 +178,32 @@ def test_quality_fences_reject_outliers(spark):
     assert kept == set(range(300))
 
 
+def test_quality_fences_follow_their_group(spark):
+    """Where every quantile of a feature is 0, its fences still move with the lengths of the group; both equal a plain reading."""
+    rnd = random.Random(3)
+    size = {"a": 60, "b": 120, "c": 400}
+    rows = [(k * 1000 + i, sentence(rnd, n + i % 7), "en", src, 0, 0, "", "") for k, (src, n) in enumerate(size.items()) for i in range(210)]
+    rows += [(9000, sentence(rnd, 70), None, None, 0, 0, "", ""), (9001, None, "en", "a", 0, 0, "", "")]
+    counts = quality_rules.text_counts(spark.createDataFrame(rows, SCHEMA)).persist()
+    got = {r["g_source"]: r for r in quality_rules.fences(counts, "lang", "source").collect()}
+    per = {}
+    for r in counts.where(~quality_rules.base_failed()).collect():
+        per.setdefault(r["source"], []).append(r)
+    counts.unpersist()
+    grid = lambda v: v - v % (1 << max(v.bit_length() - quality_rules.GRID_BITS, 0))
+    for src in size:
+        for f, (top, scale, under, event) in quality_rules.FEATURES.items():
+            at = lambda values, q: sorted(map(grid, values))[-(-q * len(per[src]) // 100) - 1]
+            values = [scale * r[top] // r[under] for r in per[src]]
+            q25, q50, q75 = (at(values, q) for q in (25, 50, 75))
+            unit = quality_rules.SPREAD * scale * event // at([r[under] for r in per[src]], 50)
+            assert got[src][f"{f}_high"] == q75 + quality_rules.SPREAD * (q75 - q50) + unit
+            assert got[src][f"{f}_low"] == q25 - quality_rules.SPREAD * (q50 - q25) - unit
+    for f in ("symbols", "marks", "repeats"):
+        assert len({got[src][f"{f}_high"] for src in size}) == 3
+    assert None in got  # a null source is a group; being small, it reads the sketch of the corpus
+
+
 # --- decontamination
 
 
