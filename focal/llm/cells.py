@@ -8,6 +8,12 @@ a hash.  The task that owns a bucket answers with one short cell per cell it got
 apply the answers.  A block is a deterministic function of the documents of its
 chunk (sorted by id, cut by number of hashes), so a lost task can be run again.
 
+A block is dealt into at most ``FAN`` cells.  Where the corpus needs more buckets
+(above some 6 GB), a task merges the cells of ``FAN`` chunks and one bucket and deals
+their distinct keys on, level by level, and the answers come back the same way
+(``settle``): cells keep some hundreds of keys and their number grows with the input,
+not with its square.
+
 A key's rows never meet anywhere: a hash occurs once per block however often its
 documents repeat it, so a window shared by a third of all documents is a cell
 entry like any other.
@@ -26,6 +32,8 @@ from . import vectext as V
 SLICE_BYTES = 4_000_000
 CHUNK_CHARS = 16_000_000
 BUCKET_HASHES = 1_000_000
+FAN = 1024  # cells of a block, chunks merged by one task
+MAX_TASKS = 20_000  # a task takes its chunks or buckets one after the other
 DOCS = "chunk int, kind int, block int, bucket int, id long, data binary"
 CELLS = DOCS
 NO_ID = 2**63 - 1  # rows without an id: after all others, equal to none that has one
@@ -134,6 +142,128 @@ def cut(hashes: np.ndarray, side: np.ndarray, buckets: int) -> tuple[np.ndarray,
     return order, np.searchsorted(bucket, np.arange(buckets + 1, dtype=np.uint64)), key
 
 
+class Rule:
+    """What is asked about keys: how cells are read and written, and what a key's holders are told (one byte each)."""
+
+    none = 0  # the answer that is not sent
+
+    def read(self, data: bytes) -> tuple[np.ndarray, np.ndarray]:
+        """Keys of a cell and their counts."""
+        raise NotImplementedError
+
+    def write(self, keys: np.ndarray, counts: np.ndarray) -> bytes:
+        raise NotImplementedError
+
+    def top(self, counts: np.ndarray) -> np.ndarray:
+        """The answer for each distinct key of a whole bucket."""
+        raise NotImplementedError
+
+    def own(self, first: np.ndarray, said: np.ndarray) -> np.ndarray:
+        """The answer for each holder, from being the first of its node and from what the level above said."""
+        return said
+
+    def encode(self, said: np.ndarray) -> bytes:
+        return pack(said.tobytes())
+
+    def decode(self, data: bytes, n: int) -> np.ndarray:
+        return np.frombuffer(unpack(data), np.uint8)
+
+
+def _gather(held: list[tuple], rule: Rule, fan: int, level: int):
+    """Cells of a node in the order of their sources: lengths, distinct keys dealt into fan parts, counts, limits, each entry's key, first entries."""
+    got = [rule.read(r["data"]) for r in held]
+    whole, counts = np.concatenate([k for k, _ in got]), np.concatenate([c for _, c in got]).astype(np.int64)
+    order, limits, key = cut(whole, V.mix(whole ^ V.U64(level << 56)), fan)
+    fresh = np.ones(len(key), bool)
+    fresh[1:] = key[1:] != key[:-1]
+    spot = np.flatnonzero(fresh)
+    back = np.empty(len(key), np.int64)
+    back[order] = np.cumsum(fresh) - 1
+    first = np.zeros(len(key), bool)
+    first[order[spot]] = True
+    return [len(k) for k, _ in got], key[spot], np.add.reduceat(counts[order], spot), np.concatenate([[0], np.cumsum(fresh)])[limits], back, first
+
+
+def _by_node(batches, names: tuple[str, ...], on_node):
+    """Streams rows sorted by names: gathers the rows of one node, then yields on_node(node, rows)."""
+    now, held = None, []
+    for batch in batches:
+        for r in batch.to_pylist():
+            node = tuple(r[x] for x in names)
+            if node != now and held:
+                yield cell_batch(on_node(now, held))
+                held = []
+            now = node
+            held.append(r)
+    if held:
+        yield cell_batch(on_node(now, held))
+
+
+def _replies(held: list[dict], lengths: list[int], said: np.ndarray, rule: Rule) -> list[tuple]:
+    rows, at = [], 0
+    for r, n in zip(held, lengths):
+        part = said[at : at + n]
+        at += n
+        if (part > rule.none).any():
+            rows.append((r["chunk"], 0, r["block"], r["bucket"], None, rule.encode(part)))
+    return rows
+
+
+def _judge(rule: Rule, level: int):
+    def on_node(_, held):
+        lengths, _, counts, _, back, first = _gather(held, rule, 1, level)
+        return _replies(held, lengths, rule.own(first, rule.top(counts)[back]), rule)
+
+    return lambda batches: _by_node(batches, ("bucket",), on_node)
+
+
+def _merge(rule: Rule, fan: int, level: int):
+    def on_node(node, held):
+        _, key, counts, at, _, _ = _gather(held, rule, fan, level)
+        return [(node[0], 0, 0, node[1] * fan + j, None, rule.write(key[at[j] : at[j + 1]], counts[at[j] : at[j + 1]])) for j in range(fan) if at[j + 1] > at[j]]
+
+    return lambda batches: _by_node(batches, ("g", "p"), on_node)
+
+
+def _spread(rule: Rule, fan: int, level: int):
+    def on_node(_, held):
+        answers = {r["bucket"] % fan: r["data"] for r in held if not r["kind"]}
+        held = [r for r in held if r["kind"]]
+        lengths, key, _, at, back, first = _gather(held, rule, fan, level)
+        said = np.full(len(key), rule.none, np.uint8)
+        for j, data in answers.items():
+            said[at[j] : at[j + 1]] = rule.decode(data, int(at[j + 1] - at[j]))
+        return _replies(held, lengths, rule.own(first, said[back]), rule)
+
+    return lambda batches: _by_node(batches, ("g", "p"), on_node)
+
+
+def tasks(n: int) -> int:
+    return max(1, min(n, MAX_TASKS))
+
+
+def fan_of(buckets: int) -> int:
+    """Cells a block is dealt into."""
+    return min(buckets, FAN)
+
+
+def settle(cells: DataFrame, rule: Rule, chunks: int, buckets: int) -> DataFrame:
+    """Answers to the cells of all blocks, dealt into fan_of(buckets) buckets each."""
+    return _settle(cells, rule, chunks, fan_of(buckets), -(-buckets // fan_of(buckets)), 1)
+
+
+def _settle(cells: DataFrame, rule: Rule, chunks: int, paths: int, wanted: int, level: int) -> DataFrame:
+    if wanted <= 1:
+        return cells.repartition(tasks(paths), "bucket").sortWithinPartitions("bucket", "chunk", "block").mapInArrow(_judge(rule, level), CELLS)
+    fan, groups = min(wanted, FAN), -(-chunks // FAN)
+    n = tasks(groups * paths)
+    lower = cells.withColumn("kind", F.lit(1)).withColumn("g", F.floor(F.col("chunk") / FAN).cast("int")).withColumn("p", F.col("bucket")).repartition(n, "g", "p")
+    merged = lower.sortWithinPartitions("g", "p", "chunk", "block").mapInArrow(_merge(rule, fan, level), CELLS)
+    upper = _settle(merged, rule, groups, paths * fan, -(-wanted // fan), level + 1)
+    back = upper.withColumn("g", F.col("chunk")).withColumn("p", F.floor(F.col("bucket") / fan).cast("int")).repartition(n, "g", "p")
+    return lower.unionByName(back).repartition(n, "g", "p").sortWithinPartitions("g", "p", "kind", "chunk", "block").mapInArrow(_spread(rule, fan, level), CELLS)
+
+
 def sizes(docs: DataFrame, text: str = "text") -> tuple[int, int]:
     """Rows and characters, by one scan."""
     row = docs.agg(F.count(F.lit(1)), F.sum(F.length(text))).first()

@@ -143,41 +143,21 @@ def _emit(width: int, buckets: int):
     return lambda batches: C.by_chunk(batches, on_chunk)
 
 
-def _frequency(batches):
-    """Rows sorted by bucket: the bit length of every key's frequency."""
-    now, held = None, []
-
-    def answer():
-        keys, counts = [], []
-        for r in held:
-            first, rest = C.two_frames(r[5])
-            keys.append(C.planes(first))
-            counts.append(np.frombuffer(rest, np.uint8))
-        whole, count = np.concatenate(keys), np.concatenate(counts).astype(np.int64)
-        order = np.argsort(whole, kind="stable")
-        ranked = whole[order]
-        at = np.flatnonzero(np.concatenate([[True], ranked[1:] != ranked[:-1]]))
-        total = np.add.reduceat(count[order], at)
-        grade = np.empty(len(whole), np.uint8)
-        grade[order] = np.repeat(np.minimum(1 + np.floor(np.log2(total)), 63).astype(np.uint8), np.diff(np.append(at, len(whole))))
-        rows, x = [], 0
-        for r, k in zip(held, keys):
-            part = grade[x : x + len(k)]
-            x += len(k)
-            if (part > 1).any():
-                rows.append((r[0], 0, r[2], r[3], None, C.pack(part.tobytes())))
-        return C.cell_batch(rows)
+class _Grade(C.Rule):
+    """The bit length of every key's frequency."""
 
-    for batch in batches:
-        cols = batch.to_pydict()
-        for r in zip(*(cols[c] for c in ("chunk", "kind", "block", "bucket", "id", "data"))):
-            if r[3] != now and held:
-                yield answer()
-                held = []
-            now = r[3]
-            held.append(r)
-    if held:
-        yield answer()
+    none = 1
+
+    def read(self, data):
+        first, rest = C.two_frames(data)
+        keys = C.planes(first)
+        return keys, np.frombuffer(rest, np.uint8 if len(rest) == len(keys) else np.int64)  # of a block, of merged cells
+
+    def write(self, keys, counts):
+        return C.pack_keys(keys) + C.pack(counts.tobytes())
+
+    def top(self, counts):
+        return np.minimum(1 + np.floor(np.log2(counts)), 63).astype(np.uint8)
 
 
 def _prefixes(width: int, buckets: int, percent: int):
@@ -289,11 +269,11 @@ def _classes(docs: DataFrame, width: int, percent: int, id_col: str, text_col: s
     _, chars = C.sizes(rows)
     chunks, buckets = max(1, -(-chars // C.CHUNK_CHARS)), max(1, -(-chars // (6 * C.BUCKET_HASHES)))
     digest = C.saved(rows.mapInArrow(_digest(width), DIGEST))
-    packed = rows.mapInArrow(_to_chunks(width, chunks), C.DOCS).repartition(chunks, "chunk")
-    cells = packed.sortWithinPartitions("chunk", "kind").mapInArrow(_emit(width, buckets), C.CELLS)
-    grades = cells.repartition(buckets, "bucket").sortWithinPartitions("bucket", "chunk", "block").mapInArrow(_frequency, C.CELLS)
-    both = packed.unionByName(grades.repartition(chunks, "chunk"))
-    active = C.saved(both.repartition(chunks, "chunk").sortWithinPartitions("chunk", "kind").mapInArrow(_prefixes(width, buckets, percent), ACTIVE))
+    fan, n_tasks = C.fan_of(buckets), C.tasks(chunks)
+    packed = rows.mapInArrow(_to_chunks(width, chunks), C.DOCS).repartition(n_tasks, "chunk")
+    cells = packed.sortWithinPartitions("chunk", "kind").mapInArrow(_emit(width, fan), C.CELLS)
+    both = packed.unionByName(C.settle(cells, _Grade(), chunks, buckets).repartition(n_tasks, "chunk"))
+    active = C.saved(both.repartition(n_tasks, "chunk").sortWithinPartitions("chunk", "kind").mapInArrow(_prefixes(width, fan, percent), ACTIVE))
 
     lists = active.select("node", "n", F.explode(F.arrays_zip("tokens", "places")).alias("e")).select(F.col("e.tokens").alias("token"), F.col("e.places").alias("place"), "node", "n")
     hubs = lists.groupBy("token").agg(F.min(F.struct("place", "node", "n")).alias("hub"))

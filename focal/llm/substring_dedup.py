@@ -7,7 +7,7 @@ words.  Windows are judged on the input, never on what is left.
 
 Chunks are ranges of ids, so "smaller id" is "earlier block" between blocks and is
 decided locally within one.  A window is identified by 56 bits of one hash plus the
-bucket, taken from a second hash: 56 + log2(buckets) bits.
+bucket, taken from a second hash: 56 + log2(buckets) bits, 66 at most.
 
 Defined cases: null or empty text has no words; a text shorter than ``width`` words
 has no window and keeps everything; rows with the same id are no source for each
@@ -90,35 +90,27 @@ def _emit(width: int, buckets: int):
     return lambda batches: C.by_chunk(batches, on_chunk)
 
 
-def _judge(batches):
-    """Rows sorted by (bucket, chunk, block): which keys occurred in an earlier block."""
-    now, held = None, []
-
-    def answer():
-        keys = [C.unpack_keys(r[4]) for r in held]
-        whole = np.concatenate(keys)
-        order = np.argsort(whole, kind="stable")
-        again = np.zeros(len(whole), bool)
-        ranked = whole[order]
-        again[order[1:][ranked[1:] == ranked[:-1]]] = True
-        rows, at = [], 0
-        for r, k in zip(held, keys):
-            bits = again[at : at + len(k)]
-            at += len(k)
-            if bits.any():
-                rows.append((r[0], 0, r[2], r[3], None, C.pack(np.packbits(bits).tobytes())))
-        return C.cell_batch(rows)
-
-    for batch in batches:
-        cols = batch.to_pydict()
-        for r in zip(cols["chunk"], cols["kind"], cols["block"], cols["bucket"], cols["data"]):
-            if r[3] != now and held:
-                yield answer()
-                held = []
-            now = r[3]
-            held.append(r)
-    if held:
-        yield answer()
+class _Again(C.Rule):
+    """Which keys occurred in an earlier block."""
+
+    def read(self, data):
+        keys = C.unpack_keys(data)
+        return keys, np.zeros(len(keys), np.uint8)
+
+    def write(self, keys, counts):
+        return C.pack_keys(keys)
+
+    def top(self, counts):
+        return np.zeros(len(counts), np.uint8)
+
+    def own(self, first, said):
+        return (~first | (said > 0)).astype(np.uint8)
+
+    def encode(self, said):
+        return C.pack(np.packbits(said).tobytes())
+
+    def decode(self, data, n):
+        return np.unpackbits(np.frombuffer(C.unpack(data), np.uint8), count=n)
 
 
 def _apply(width: int, buckets: int, with_text: bool):
@@ -173,11 +165,12 @@ def remove_repeats(docs: DataFrame, width: int = 13, id_col: str = "doc_id", tex
         shares = [i / chunks for i in range(1, chunks)]
         cuts = rows.agg(F.percentile_approx("id", shares, max(10_000, 20 * chunks))).first()[0]
         bounds = np.unique(np.array(cuts or [], np.int64))
-    packed = rows.mapInArrow(_to_chunks(bounds), C.DOCS).repartition(chunks, "chunk")
-    cells = packed.sortWithinPartitions("chunk", "kind").mapInArrow(_emit(width, buckets), C.CELLS)
-    answers = cells.repartition(buckets, "bucket").sortWithinPartitions("bucket", "chunk", "block").mapInArrow(_judge, C.CELLS)
-    both = packed.unionByName(answers.repartition(chunks, "chunk"))
-    return both.repartition(chunks, "chunk").sortWithinPartitions("chunk", "kind").mapInArrow(_apply(width, buckets, with_text), RESULT)
+    fan, n_tasks = C.fan_of(buckets), C.tasks(chunks)
+    packed = rows.mapInArrow(_to_chunks(bounds), C.DOCS).repartition(n_tasks, "chunk")
+    cells = packed.sortWithinPartitions("chunk", "kind").mapInArrow(_emit(width, fan), C.CELLS)
+    answers = C.settle(cells, _Again(), chunks, buckets)
+    both = packed.unionByName(answers.repartition(n_tasks, "chunk"))
+    return both.repartition(n_tasks, "chunk").sortWithinPartitions("chunk", "kind").mapInArrow(_apply(width, fan, with_text), RESULT)
 
 
 def op5_substring_dedup(spark, sf_dir: str) -> DataFrame:

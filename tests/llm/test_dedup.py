@@ -33,11 +33,13 @@ def brute_repeats(rows, width):
     return out
 
 
-@pytest.mark.parametrize("chars", [None, 2000])
-def test_substring_dedup(docs, texts, none, monkeypatch, chars):
+@pytest.mark.parametrize("chars, fan", [(None, None), (2000, None), (2000, 3)])
+def test_substring_dedup(docs, texts, none, monkeypatch, chars, fan):
     if chars:  # many chunks, blocks and buckets
         monkeypatch.setattr(cells, "CHUNK_CHARS", chars)
         monkeypatch.setattr(cells, "BUCKET_HASHES", 200)
+    if fan:  # buckets in levels
+        monkeypatch.setattr(cells, "FAN", fan)
     for width in (13, 3):
         got = {r["doc_id"]: (r["n_words"], r["n_removed"], r["kept_sha256"]) for r in substring_dedup.remove_repeats(docs, width).collect()}
         assert got == brute_repeats(list(enumerate(texts)), width)
@@ -53,6 +55,32 @@ def test_substring_dedup_of_repeated_and_null_ids(spark):
     assert [(s["first"], s["last"]) for s in spans] == [(0, 2)]
 
 
+def test_cells_grow_with_the_input(spark, monkeypatch):
+    """Cells of all levels together: in proportion to the input, where blocks times buckets would grow with its square."""
+    monkeypatch.setattr(cells, "CHUNK_CHARS", 1000)
+    monkeypatch.setattr(cells, "BUCKET_HASHES", 100)
+    monkeypatch.setattr(cells, "FAN", 4)
+    seen, whole = [], cells._settle
+
+    class Spy:
+        def __call__(self, frame, *rest):
+            seen.append(frame)
+            return whole(frame, *rest)
+
+        def __reduce__(self):  # workers get the module by value and need no spy
+            return int, ()
+
+    monkeypatch.setattr(cells, "_settle", Spy())
+    rnd, made = random.Random(8), {}
+    for n in (100, 400):
+        rows = [(i, sentence(rnd, 40)) for i in range(n)]
+        substring_dedup.remove_repeats(spark.createDataFrame(rows, "doc_id long, text string"), 5)
+        made[n] = sum(f.count() for f in seen) / sum(len(t) for _, t in rows)
+        assert len(seen) > 1
+        seen.clear()
+    assert made[400] < 2 * made[100]
+
+
 def shingle_set(t, width):
     w = [x.lower() if x.isascii() else bytes(b + 32 if 65 <= b <= 90 else b for b in x) for x in words(t)]
     return {tuple(w[i : i + width]) for i in range(len(w) - width + 1)} if len(w) >= width else ({tuple(w)} if w else set())
@@ -78,11 +106,13 @@ def brute_groups(rows, width, percent):
     return {i: (len(sets[i]), top(i)) for i in ids}
 
 
-@pytest.mark.parametrize("width,percent,chars", [(3, 90, None), (5, 80, 3000), (2, 60, 3000)])
-def test_ngram_join(docs, texts, none, monkeypatch, width, percent, chars):
+@pytest.mark.parametrize("width,percent,chars,fan", [(3, 90, None, None), (5, 80, 3000, None), (2, 60, 3000, 3)])
+def test_ngram_join(docs, texts, none, monkeypatch, width, percent, chars, fan):
     if chars:
         monkeypatch.setattr(cells, "CHUNK_CHARS", chars)
         monkeypatch.setattr(cells, "BUCKET_HASHES", 300)
+    if fan:
+        monkeypatch.setattr(cells, "FAN", fan)
     got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in ngram_join.similar_groups(docs, width, percent).collect()}
     assert got == brute_groups(list(enumerate(texts)), width, percent)
     if width == 3:
