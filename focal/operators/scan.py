@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from ..sources.datasets import ObjectSet
 from ..sources.store import saved
+from . import blocks
 from .coords import Coordinates, in_ball, lower_bound, of_query, slack_of, upper_bound
 
 
@@ -49,17 +50,44 @@ def _all_pairs(os: ObjectSet, queries: DataFrame) -> DataFrame:
 
 
 def plain_range(os: ObjectSet, queries: DataFrame, r: float | None = None, include_self: bool = True) -> Search:
-    every = _all_pairs(os, with_radius(queries, r))
-    rows = every.where(F.col("dist") <= F.col("r")).select("qid", "oid", "dist")
+    asked = with_radius(queries, r)
+    every = _all_pairs(os, asked)
+    rows = blocks.search(os, asked, r)
     return Search(rows if include_self else rows.where(F.col("qid") != F.col("oid")), every.select("qid", "oid"))
 
 
 def plain_knn(os: ObjectSet, queries: DataFrame, k: int, include_self: bool = True) -> Search:
     every = _all_pairs(os, queries)
     fine = every if include_self else every.where(F.col("qid") != F.col("oid"))
+    if os.metric.name == "edit":
+        return Search(ranked(_nearest_words(os, queries, k, include_self), k), every.select("qid", "oid"))
     return Search(ranked(fine, k), every.select("qid", "oid"))
 
 
+def _nearest_words(os: ObjectSet, queries: DataFrame, k: int, include_self: bool) -> DataFrame:
+    """(qid, oid, dist) of the objects up to each query's k-th distance.
+
+    Whole-number distances are counted, not sorted: a share of the objects bounds the k-th distance, the counts of all
+    objects within that bound give it, and a last scan within it the rows.  Every object is compared with every query.
+    """
+    tasks = 4 * os.df.sparkSession.sparkContext.defaultParallelism
+    objects = os.df.select("oid", "payload")
+
+    def within(asked: DataFrame, some: DataFrame) -> DataFrame:
+        met = some.repartition(tasks).join(F.broadcast(asked), (F.levenshtein("payload", "q") if "r" not in asked.columns else F.levenshtein("payload", "q", F.col("r"))) >= 0)
+        met = met if include_self else met.where(F.col("qid") != F.col("oid"))
+        return met.select("qid", "oid", os.distance(F.col("payload"), F.col("q")).alias("dist"))
+
+    asked = queries.select("qid", "q")
+    before = Window.partitionBy("qid").orderBy("dist").rowsBetween(Window.unboundedPreceding, 0)
+    for some in (objects.where(F.pmod(F.xxhash64("oid"), F.lit(64)) == 0), objects):
+        counts = within(asked, some).groupBy("qid", "dist").agg(F.count(F.lit(1)).alias("n"))
+        far = counts.withColumn("upto", F.sum("n").over(before)).where(F.col("upto") >= k).groupBy("qid").agg(F.min("dist").cast("int").alias("r"))
+        # fewer than k: all objects, none of which is farther than the longer of two texts
+        asked = saved(queries.select("qid", "q").join(far, "qid", "left").select("qid", "q", F.coalesce("r", F.lit(2**31 - 2)).alias("r")))
+    return within(asked, objects)
+
+
 def candidates(coords: Coordinates, queries: DataFrame) -> DataFrame:
     """(qid, oid) that no focus rules out; queries (qid, q, r)."""
     asked = F.broadcast(of_query(coords.os, coords.base, queries).drop("q"))
@@ -69,10 +97,15 @@ def candidates(coords: Coordinates, queries: DataFrame) -> DataFrame:
 def focal_range(coords: Coordinates, queries: DataFrame, r: float | None = None) -> Search:
     asked = with_radius(queries, r)
     pairs = candidates(coords, asked)
-    rows = refine(coords.os, pairs, asked).where(F.col("dist") <= F.col("r")).select("qid", "oid", "dist")
+    rows = blocks.search(coords.os, of_query(coords.os, coords.base, asked), r, coords.df.select("oid", *coords.names), m=coords.base.m)
     return Search(rows, pairs, coords.base.m)
 
 
+def widened(os: ObjectSet, radius: DataFrame) -> DataFrame:
+    """Radii that are distances found, with slack: the objects they come from stay within, however their distance is rounded."""
+    return radius.withColumn("r", F.col("r") + slack_of(os, F.col("r")))
+
+
 def kth(rows: DataFrame, k: int, value: str) -> DataFrame:
     """(qid, r): the k-th least value of each query; queries with fewer rows have none."""
     order = Window.partitionBy("qid").orderBy(value, "oid")
