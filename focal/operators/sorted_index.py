@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..sources.store import saved
+from . import blocks
 from .coords import Coordinates, in_ball, of_query, slack_of, upper_bound
 from .dimension import FractalFit, radius_for_k
 from .scan import Search, kth, ranked, refine, with_radius
@@ -67,15 +68,26 @@ class SortedIndex:
     def range(self, queries: DataFrame, r: float | None = None, mode: str = "count") -> Search:
         asked = with_radius(queries, r)
         pairs = self.candidates(asked, mode)
+        if blocks.suits(self.coords.os):
+            return Search(self._in_shares(asked, mode), pairs, self.coords.base.m)
         rows = refine(self.coords.os, pairs, asked).where(F.col("dist") <= F.col("r")).select("qid", "oid", "dist")
         return Search(rows, pairs, self.coords.base.m)
 
+    def _in_shares(self, asked: DataFrame, mode: str) -> DataFrame:
+        """(qid, oid, dist) within r: every share of the objects intersects the intervals of its own part of the index."""
+        c = self.coords
+        return blocks.search(c.os, of_query(c.os, c.base, asked), None, c.df.select("oid", *c.names), m=c.base.m, mode="residual" if mode == "residual" else "intersect")
+
     def knn(self, queries: DataFrame, k: int, fit: FractalFit, n: int, mode: str = "count", rounds: int = 5) -> Search:
-        return knn_by_radius(self.coords, lambda asked: self.candidates(asked, mode), queries, k, fit, n, rounds)
+        near = (lambda asked: self._in_shares(asked, mode)) if blocks.suits(self.coords.os) else None
+        return knn_by_radius(self.coords, lambda asked: self.candidates(asked, mode), queries, k, fit, n, rounds, near)
+
 
+def knn_by_radius(coords: Coordinates, candidates, queries: DataFrame, k: int, fit: FractalFit, n: int, rounds: int = 5, search=None) -> Search:
+    """Estimated radius, doubled in expected count until k true neighbours lie within; then the greatest safe bound.
 
-def knn_by_radius(coords: Coordinates, candidates, queries: DataFrame, k: int, fit: FractalFit, n: int, rounds: int = 5) -> Search:
-    """Estimated radius, doubled in expected count until k true neighbours lie within; then the greatest safe bound."""
+    search (asked) gives the rows within r, where a method finds them without a row per candidate.
+    """
     grow = 2 ** (1 / fit.d2) if fit.d2 > 0 else 2.0
     start = radius_for_k(fit, n, k) or 1.0
     if coords.os.metric.integer:
@@ -84,7 +96,8 @@ def knn_by_radius(coords: Coordinates, candidates, queries: DataFrame, k: int, f
     rows, refined = None, None
     for turn in range(rounds + 1):
         pairs = candidates(asked)
-        near = saved(refine(coords.os, pairs, asked).where(F.col("dist") <= F.col("r")).select("qid", "oid", "dist"))
+        met = search(asked) if search else refine(coords.os, pairs, asked).where(F.col("dist") <= F.col("r"))
+        near = saved(met.select("qid", "oid", "dist"))
         full = near.groupBy("qid").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= (k if turn < rounds else 0)).select("qid")
         done = near.join(full, "qid", "left_semi")
         rows = done if rows is None else rows.unionByName(done)
