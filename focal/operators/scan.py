@@ -74,7 +74,8 @@ def _nearest_words(os: ObjectSet, queries: DataFrame, k: int, include_self: bool
     objects = os.df.select("oid", "payload")
 
     def within(asked: DataFrame, some: DataFrame) -> DataFrame:
-        met = some.repartition(tasks).join(F.broadcast(asked), (F.levenshtein("payload", "q") if "r" not in asked.columns else F.levenshtein("payload", "q", F.col("r"))) >= 0)
+        bound = [F.col("r")] if "r" in asked.columns else []
+        met = some.repartition(tasks).join(F.broadcast(asked), F.call_function("levenshtein", F.col("payload"), F.col("q"), *bound) >= 0)
         met = met if include_self else met.where(F.col("qid") != F.col("oid"))
         return met.select("qid", "oid", os.distance(F.col("payload"), F.col("q")).alias("dist"))
 
