@@ -15,10 +15,11 @@ from pyspark.sql import functions as F
 
 from ..sources.datasets import ObjectSet
 from ..sources.store import saved
+from . import blocks
 from .coords import Coordinates, compute, in_ball, of_query, slack_of
 from .dimension import FractalFit
 from .foci import FociBase
-from .scan import Search, kth, ranked, refine, with_radius
+from .scan import Search, kth, ranked, refine, widened, with_radius
 from .sorted_index import knn_by_radius
 
 
@@ -93,11 +94,12 @@ class BoxIndex:
 
     def leaves(self, asked: DataFrame) -> DataFrame:
         """(qid, leaf) whose box meets the query's region; asked has r and y1.."""
-        met = self.directory.crossJoin(F.broadcast(asked.drop("q"))).where(self._gap() <= F.col("r") + slack_of(self.os, F.col("r")))
+        spread = self.directory.repartition(2 * self.directory.sparkSession.sparkContext.defaultParallelism)  # one small file, but a row for every query
+        met = spread.crossJoin(F.broadcast(asked.drop("q"))).where(self._gap() <= F.col("r") + slack_of(self.os, F.col("r")))
         return met.select("qid", "leaf")
 
     def entries_of(self, leaves: DataFrame, asked: DataFrame) -> DataFrame:
-        met = self.entries.join(F.broadcast(leaves), "leaf")
+        met = self.entries.join(leaves, "leaf")  # grows with the batch: never sent to the driver
         if self.raw:
             return met.select("qid", "oid", "leaf")
         return met.join(F.broadcast(asked.drop("q")), "qid").where(in_ball(self.coords.base, F.col("r"), slack_of(self.os, F.col("r")))).select("qid", "oid", "leaf")
@@ -110,12 +112,14 @@ class BoxIndex:
         asked = self._asked(with_radius(queries, r))
         leaves = self.leaves(asked)
         pairs = self.entries_of(leaves, asked)
-        rows = refine(self.os, pairs, asked).where(F.col("dist") <= F.col("r")).select("qid", "oid", "dist")
+        m = 0 if self.raw else self.coords.base.m
+        entries = self.entries.select("oid", F.col("leaf").alias("unit"), *([] if self.raw else self.names))
+        rows = blocks.search(self.os, asked, r, entries, leaves.select(F.col("leaf").alias("unit"), "qid"), m)
         return Search(rows, pairs.select("qid", "oid"), 0 if self.raw else self.coords.base.m, touched=leaves)
 
     def knn(self, queries: DataFrame, k: int, method: str = "dive", fit: FractalFit | None = None, n: int | None = None) -> Search:
         if method == "radius":
-            return knn_by_radius(self.coords, self.candidates, queries, k, fit, n)
+            return knn_by_radius(self.coords, self.candidates, queries, k, fit, n, search=(lambda asked: self.range(asked).rows) if blocks.suits(self.os) else None)
         return self._shrinking(queries, k)
 
     def _shrinking(self, queries: DataFrame, k: int, rounds: tuple[int, ...] = (1, 8, 64)) -> Search:
@@ -135,8 +139,8 @@ class BoxIndex:
             radius = saved(radius.join(found, "qid", "left").select("qid", "q", F.least("r", "found").alias("r")))
             measured = probes if measured is None else measured.union(probes)
             opened = first if opened is None else opened.union(first)
-        last = self.range(radius)
-        return Search(ranked(refine(self.os, last.refined, radius, broadcast=False), k), last.refined.union(measured).distinct(), last.per_query, touched=last.touched.union(opened).distinct())
+        last = self.range(widened(self.os, radius))
+        return Search(ranked(last.rows, k), last.refined.union(measured).distinct(), last.per_query, touched=last.touched.union(opened).distinct())
 
     def insert(self, new: ObjectSet) -> BoxIndex:
         """New objects go to delta leaves with boxes of their own (numbers below zero); compact() packs them."""
