@@ -15,8 +15,9 @@ from pyspark.sql import functions as F
 
 from ..sources.datasets import ObjectSet
 from ..sources.store import saved
+from . import blocks
 from .coords import Coordinates, in_ball, of_query, slack_of
-from .scan import Search, kth, ranked, refine, with_radius
+from .scan import Search, kth, ranked, refine, widened, with_radius
 
 DEPTH = 12
 
@@ -59,7 +60,7 @@ class MetricTree:
                 met = here.crossJoin(F.broadcast(asked))
             else:
                 # local pruning: no distance where the parent's distances already rule the child out
-                met = here.join(F.broadcast(frontier.select("qid", F.col("node").alias("parent"), "dp")), "parent").join(F.broadcast(asked), "qid").where(F.abs(F.col("dp") - F.col("d_parent")) <= F.col("r") + F.col("radius") + s)
+                met = here.join(frontier.select("qid", F.col("node").alias("parent"), "dp"), "parent").join(F.broadcast(asked), "qid").where(F.abs(F.col("dp") - F.col("d_parent")) <= F.col("r") + F.col("radius") + s)
             if self.boxes is not None:
                 met = met.join(self.boxes, "node").where(_boxes_meet(self.coords.base.m, s))
             met = saved(met.select("qid", "node", "r", "radius", self.os.distance(F.col("rep"), F.col("q")).alias("dp")))
@@ -75,13 +76,15 @@ class MetricTree:
         if self.coords is not None:
             asked, m = of_query(self.os, self.coords.base, asked), self.coords.base.m
         leaves, spent = self._descend(asked)
-        met = self.entries.withColumnRenamed("node", "leaf").join(F.broadcast(leaves), "leaf").join(F.broadcast(asked.drop("q")), "qid")
+        leaves = saved(leaves)  # a row per query and leaf: shuffled, never sent to the driver
+        met = self.entries.withColumnRenamed("node", "leaf").join(leaves, "leaf").join(F.broadcast(asked.drop("q")), "qid")
         s = slack_of(self.os, F.col("r"))
         fine = met.where(F.abs(F.col("dq") - F.col("d")) <= F.col("r") + s)
         if self.coords is not None:
             fine = fine.where(in_ball(self.coords.base, F.col("r"), s))
         pairs = fine.select("qid", "oid")
-        rows = refine(self.os, pairs, asked.select("qid", "q", "r")).where(F.col("dist") <= F.col("r")).select("qid", "oid", "dist")
+        entries = self.entries.select("oid", F.col("node").alias("unit"), "d", *(self.coords.names if self.coords is not None else []))
+        rows = blocks.search(self.os, asked, r, entries, leaves.select(F.col("leaf").alias("unit"), "qid", "dq"), m)
         return Search(rows, pairs, m, spent, leaves.select("qid", "leaf"))
 
     def knn(self, queries: DataFrame, k: int) -> Search:
@@ -90,7 +93,7 @@ class MetricTree:
         frontier, dive = None, None
         for level in range(1, self.depth + 1):
             here = self.nodes.where((F.col("level") == level) & (F.col("n") >= k))
-            met = here.crossJoin(F.broadcast(queries)) if frontier is None else here.join(F.broadcast(frontier.select("qid", F.col("node").alias("parent"))), "parent").join(F.broadcast(queries), "qid")
+            met = here.crossJoin(F.broadcast(queries)) if frontier is None else here.join(frontier.select("qid", F.col("node").alias("parent")), "parent").join(F.broadcast(queries), "qid")
             best = saved(met.select("qid", "node", self.os.distance(F.col("rep"), F.col("q")).alias("dp")).withColumn("k", F.row_number().over(order)).where("k = 1").select("qid", "node", F.lit(level).alias("level")))
             frontier = best
             dive = best if dive is None else dive.unionByName(best)
@@ -99,11 +102,11 @@ class MetricTree:
         reach, under = None, down
         for _ in range(self.depth):
             reach = under if reach is None else reach.unionByName(under)
-            under = saved(self.nodes.select(F.col("parent").alias("node"), F.col("node").alias("child")).join(F.broadcast(under), "node").select("qid", "top", F.col("child").alias("node")))
-        probes = saved(self.entries.join(F.broadcast(reach.distinct()), "node").select("qid", "oid"))
+            under = saved(self.nodes.select(F.col("parent").alias("node"), F.col("node").alias("child")).join(under, "node").select("qid", "top", F.col("child").alias("node")))
+        probes = saved(self.entries.join(reach.distinct(), "node").select("qid", "oid"))
         radius = queries.join(kth(refine(self.os, probes, queries), k, "dist"), "qid", "left").withColumn("r", F.coalesce("r", F.lit(float("inf"))))
-        found = self.range(saved(radius))
-        return Search(ranked(refine(self.os, found.refined, radius.select("qid", "q", "r"), broadcast=False), k), found.refined.union(probes).distinct(), found.per_query, found.nodes, found.touched)
+        found = self.range(saved(widened(self.os, radius)))
+        return Search(ranked(found.rows, k), found.refined.union(probes).distinct(), found.per_query, found.nodes, found.touched)
 
     def without_overlap(self) -> MetricTree:
         """One pass of overlap reduction: a leaf's farthest entries move to a sibling leaf that covers them already.
@@ -194,5 +197,10 @@ class FocalAccess:
     def range(self, queries: DataFrame, r: float | None = None) -> Search:
         asked = with_radius(queries, r)
         pairs = self.candidates(asked)
+        if hasattr(self.base, "leaves"):
+            leaves = self.base.leaves(self.base._asked(asked))
+            entries = self.base.entries.select("oid", F.col("leaf").alias("unit")).join(self.coords.df.select("oid", *self.coords.names), "oid")
+            rows = blocks.search(self.coords.os, of_query(self.coords.os, self.coords.base, asked), r, entries, leaves.select(F.col("leaf").alias("unit"), "qid"), self.coords.base.m)
+            return Search(rows, pairs, self.coords.base.m)
         rows = refine(self.coords.os, pairs, asked).where(F.col("dist") <= F.col("r")).select("qid", "oid", "dist")
         return Search(rows, pairs, self.coords.base.m)
