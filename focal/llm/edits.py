@@ -12,7 +12,7 @@ import numpy as np
 
 GRAMS = 256  # counters of neighbouring characters a line
 STRIDE = 8  # words compared at once where lines have agreed for one
-CELLS = 1 << 18  # points of the pairs measured together
+CELLS = 1 << 17  # points of the pairs measured together
 COUNTED = 100  # edits allowed from which counters are looked at first
 GATHER = 1 << 11  # pairs whose counters are compared together
 
@@ -62,6 +62,7 @@ class Lines:
         """Whether lines a and b are at most so many edits apart."""
         out = np.zeros(len(a), bool)
         at = np.flatnonzero(self.possible(a, b, most))
+        a, b = np.where(self.size[a] > self.size[b], (b, a), (a, b))
         # alike in bound and difference of lengths: their diagonals are the same
         at = at[np.lexsort((self.size[b[at]] - self.size[a[at]], most[at]))]
         s = 0
@@ -76,7 +77,8 @@ class Lines:
     def _slide(self, x: np.ndarray, y: np.ndarray, room: np.ndarray) -> np.ndarray:
         """How many characters agree from buffer places x and y on, room at most."""
         eight, strides, shift, lanes = self.eight, self.strides, self.shift, 64 >> self.shift
-        at = np.flatnonzero(room > 0)
+        # most points end where they are
+        at = np.flatnonzero((self.buffer[x] == self.buffer[y]) & (room > 0))
         apart = eight[x[at]] ^ eight[y[at]]
         got = np.zeros(len(x), room.dtype)
         got[at] = np.minimum(np.bitwise_count((apart & (~apart + _ONE)) - _ONE) >> shift, room[at])

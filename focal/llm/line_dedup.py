@@ -42,7 +42,7 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import cells as C
@@ -403,11 +403,13 @@ def _cross(batches):
         key, sim, comp, chars = (np.array([r[i] for r in rows], np.int64) for i in (0, 1, 3, 4))
         node, first, of = np.unique(np.array([r[2] for r in rows], np.int64), return_index=True, return_inverse=True)
         sim, label, lines = sim.view(np.uint64), np.unique(comp[first], return_inverse=True)[1], Lines([rows[k][5] for k in first.tolist()])
-        failed, open_, out = np.zeros(0, np.int64), np.zeros(0, np.int64), []
+        failed, waiting, out = np.zeros(0, np.int64), [], []
 
-        def measure(least: int):
-            nonlocal failed, open_
-            while len(open_) > least:
+        def measure():
+            nonlocal failed
+            open_ = np.unique(np.concatenate([np.zeros(0, np.int64), *waiting]))
+            waiting.clear()
+            while len(open_):
                 pairs, open_ = open_[:TRIED], open_[TRIED:]
                 x, y = np.divmod(pairs, len(node))
                 apart = (label[x] != label[y]) & ~np.isin(pairs, failed)
@@ -427,9 +429,10 @@ def _cross(batches):
                 near = _near(sim[s:t, None], sim[None, s:b], key[a], chars[s:t, None], chars[None, s:b])
                 i, j = np.nonzero(np.triu(near & (label[of[s:t], None] != label[None, of[s:b]]), 1))
                 i, j = of[i + s], of[j + s]
-                open_ = np.unique(np.concatenate([open_, np.minimum(i, j) * len(node) + np.maximum(i, j)]))
-                measure(TRIED)
-        measure(0)
+                waiting.append(np.minimum(i, j) * len(node) + np.maximum(i, j))
+                if sum(map(len, waiting)) > TRIED:
+                    measure()
+        measure()
         if out:
             a, b = np.array(out, np.int64).T
             yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
@@ -446,19 +449,25 @@ def _cross(batches):
         yield from work(held)
 
 
-def _normal(text: Column) -> Column:
-    """Normalised form of a line of text, as _NORMAL makes it."""
-    signs = "".join(chr(c) for c in range(33, 127) if not chr(c).isalnum()) + "\t\v\f\r"
-    plain = F.translate(text, "ABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789" + signs, "abcdefghijklmnopqrstuvwxyz0000000000" + " " * len(signs))
-    return F.trim(F.regexp_replace(plain, " {2,}", " "))
-
-
 def _texts(ends: DataFrame, nodes: DataFrame, rows: DataFrame) -> DataFrame:
     """(node, line_text): the normalised lines of the nodes in ends (p_node)."""
     where = C.saved(ends.join(nodes, F.col("p_node") == F.col("node")).groupBy(F.col("first.doc_id").alias("w_id"), F.col("first.rid").alias("w_rid")).agg(F.collect_list(F.struct("first.line", "node")).alias("wanted")))
     ask = F.broadcast(where) if where.count() <= MAX_BROADCAST_DOCS else where
-    found = rows.join(ask, (F.col("id") == F.col("w_id")) & (F.col("rid") == F.col("w_rid"))).select("wanted", F.explode(F.array(F.split("text", "\n", -1))).alias("all_lines"))
-    return C.saved(found.select("all_lines", F.explode("wanted").alias("w")).select(F.col("w.node").alias("node"), _normal(F.get("all_lines", F.col("w.line"))).alias("line_text")).dropDuplicates(["node"]))
+    found = rows.join(ask, (F.col("id") == F.col("w_id")) & (F.col("rid") == F.col("w_rid"))).select("wanted", "text")
+    return C.saved(found.mapInArrow(_wanted, "node long, line_text string").dropDuplicates(["node"]))
+
+
+def _wanted(batches):
+    """Rows (wanted array<struct<line, node>>, text) to (node, line_text), normalised as in ``line_table``."""
+    table = _NORMAL.tobytes()
+    for batch in batches:
+        nodes, out = [], []
+        for wanted, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+            lines = text.encode("utf-8", "surrogatepass").split(b"\n")
+            for one in wanted:
+                nodes.append(one["node"])
+                out.append(b" ".join(lines[one["line"]].translate(table).split()).decode("utf-8", "replace"))
+        yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array(out, pa.string())], names=["node", "line_text"])
 
 
 def _verified(pairs: DataFrame, nodes: DataFrame, rows: DataFrame) -> DataFrame:
