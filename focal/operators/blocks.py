@@ -3,8 +3,10 @@
 Vectors of many dimensions (``suits``) are tested block against block: entries of one unit
 (an index leaf, or a share of a scan by hash) and up to ``QUERIES`` queries make one row,
 whose distances are a matrix product; pairs that it leaves near the radius are measured
-exactly. All other objects are tested pair by pair in the JVM, where a bound on the
-distance comes first. Neither way moves a row for every candidate.
+exactly. Texts under the edit distance are scanned block against block too
+(``edit_blocks.py``; texts of more than ``LONGEST`` characters pair by pair). All other
+objects are tested pair by pair in the JVM, where a bound on the distance comes first.
+No way moves a row for every candidate.
 """
 
 from __future__ import annotations
@@ -15,6 +17,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..sources.datasets import ObjectSet
+from . import edit_blocks
 from .coords import in_ball, slack_of
 
 ENTRIES = 512  # of a unit of a scan
@@ -24,6 +27,7 @@ TASK = 4_000_000  # pairs of a task, as far as the number of tasks goes: its row
 AXES, CELLS = 3, 8  # foci whose cells a scan of a batch is dealt by, if their axis is that many radii long
 BROADCAST_QUERIES = 50_000
 WIDE = 32  # dimensions
+TEXTS, TEXT_QUERIES, TEXT_TASK = (256, 4096), 1024, 64_000_000  # ENTRIES (least and most), QUERIES and TASK of a scan of texts
 
 
 def suits(os: ObjectSet) -> bool:
@@ -40,11 +44,17 @@ def search(os: ObjectSet, asked: DataFrame, r: float | None = None, entries: Dat
         return _blocks(os, asked, entries, hits, m, mode)
     objects = os.df.select("oid", "payload")
     full = objects if entries is None else entries.join(objects, "oid")
+    if hits is None and os.metric.name == "edit":
+        return _texts(os, full, asked, r, m)
+    return _tested(os, full, asked, r, hits, m)
+
+
+def _tested(os: ObjectSet, full: DataFrame, asked: DataFrame, r: float | None, hits: DataFrame | None, m: int) -> DataFrame:
     s = slack_of(os, F.col("r"))
     cond = in_ball(None, F.col("r"), s, m) if m else F.lit(True)
     if hits is None:
         tasks = 4 * os.df.sparkSession.sparkContext.defaultParallelism
-        met = _by_cells(full, asked, r, m, cond) if r and m else None
+        met = _by_cells(full, asked, r, m, cond) if r and m and os.metric.name != "edit" else None
         met = full.repartition(tasks).join(F.broadcast(asked), cond) if met is None else met
     else:
         if "dq" in hits.columns:
@@ -72,6 +82,40 @@ def _by_cells(full: DataFrame, asked: DataFrame, r: float, m: int, cond: Column)
     return near.join(far, [f"cell{j}" for j in axes]).where(cond)
 
 
+def _texts(os: ObjectSet, full: DataFrame, asked: DataFrame, r: float | None, m: int) -> DataFrame:
+    """Every text meets every query, shares of the texts against blocks of the queries."""
+    size, longest = os.df.agg(F.count(F.lit(1)), F.max(F.length("payload"))).first()
+    n, longest_q = asked.agg(F.count(F.lit(1)), F.max(F.length("q"))).first()
+    cap = F.lit(edit_blocks.LONGEST)
+    cores = os.df.sparkSession.sparkContext.defaultParallelism
+    units = max(-(-size // TEXTS[1]), min(4 * cores, -(-size // TEXTS[0])), 1)
+    tasks = min(units, max(4 * cores, -(-size * n // TEXT_TASK)))
+    cs = [f"c{j + 1}" for j in range(m)]
+    coords = F.array(*(F.col(c).cast("double") for c in cs)).alias("c") if m else F.array().cast("array<double>").alias("c")
+    short = full.where(F.length("payload") <= cap).withColumn("unit", F.pmod(F.xxhash64("oid"), F.lit(units)))
+    packed = short.repartition(tasks, "unit").groupBy("unit").agg(F.collect_list(F.struct("oid", "payload", coords)).alias("items"))
+    ys = F.array(*(F.col(f"y{j + 1}").cast("double") for j in range(m))).alias("y") if m else F.array().cast("array<double>").alias("y")
+    block = F.pmod(F.xxhash64("qid"), F.lit(max(1, -(-n // TEXT_QUERIES)))).alias("block")
+    rows = asked.where(F.length("q") <= cap).select(block, F.struct("qid", "q", F.col("r").cast("double").alias("r"), ys).alias("s"))
+    groups = rows.groupBy("block").agg(F.collect_list("s").alias("asked"))
+    both = packed.crossJoin(F.broadcast(groups) if n <= BROADCAST_QUERIES else groups).select("items", "asked")
+    schema = f"qid {dict(asked.dtypes)['qid']}, oid {dict(os.df.dtypes)['oid']}, dist double"
+
+    def run(found):
+        for batch in found:
+            for i in range(batch.num_rows):
+                one = batch.slice(i, 1)
+                items, some = one.column(0).flatten(), one.column(1).flatten()
+                bounds = (_matrix(items, "c", m), _matrix(some, "y", m)) if m else (None, None)
+                yield from edit_blocks.batches(items, some, *bounds)
+
+    out = both.mapInArrow(run, schema)
+    if max(longest or 0, longest_q or 0) > edit_blocks.LONGEST:
+        long_text, long_query = F.length("payload") > cap, F.length("q") > cap
+        out = out.unionByName(_tested(os, full.where(long_text), asked, r, None, m)).unionByName(_tested(os, full.where(~long_text), asked.where(long_query), r, None, m))
+    return out
+
+
 def _blocks(os: ObjectSet, asked: DataFrame, entries: DataFrame | None, hits: DataFrame | None, m: int, mode: str) -> DataFrame:
     dim, size, n = os.dim, os.df.count(), asked.count()
     objects = os.df.select("oid", "payload").where(F.size("payload") == dim)
