@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from focal.functions.metrics import get
 from focal.operators import coords, edit_blocks, foci, scan
+from focal.plans import queries
 from focal.sources import datasets as D
 
 
@@ -46,3 +47,13 @@ def test_words_are_scanned_in_blocks(spark, kind):
         assert {tuple(r) for r in found.rows.select("qid", "oid", "dist").collect()} == want
         plan = found.rows._jdf.queryExecution().toString()
         assert "MapInArrow" in plan and "cell1" not in plan
+
+
+def test_urls_with_a_wide_radius_are_measured_in_blocks(spark, tmp_path):
+    rnd = random.Random(6)
+    urls = [(i, "https://" + "".join(rnd.choice("abcdef-/") for _ in range(rnd.randint(20, 70)))) for i in range(120)] + [(120, None)]
+    spark.createDataFrame(urls, "page_id long, url string").coalesce(1).write.parquet(f"{tmp_path}/pages.parquet")
+    found = queries.queries()["range_url"](spark, str(tmp_path))
+    assert "MapInArrow" in found._jdf.queryExecution().toString()
+    want = {(a, b, float(edits(x, y))) for a, x in urls if x and a % 50 == 0 for b, y in urls if y and edits(x, y) <= 25}
+    assert 0 < len(want) < 3 * 120 and {tuple(r) for r in found.collect()} == want
