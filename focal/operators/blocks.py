@@ -4,7 +4,7 @@ Vectors of many dimensions (``suits``) are tested block against block: entries o
 (an index leaf, or a share of a scan by hash) and up to ``QUERIES`` queries make one row,
 whose distances are a matrix product; pairs that it leaves near the radius are measured
 exactly. Texts under the edit distance are scanned block against block too
-(``edit_blocks.py``; texts of more than ``LONGEST`` characters pair by pair). All other
+(``edit_blocks.py``; few pairs, and texts of more than ``LONGEST`` characters, pair by pair). All other
 objects are tested pair by pair in the JVM, where a bound on the distance comes first.
 No way moves a row for every candidate.
 """
@@ -28,6 +28,7 @@ AXES, CELLS = 3, 8  # foci whose cells a scan of a batch is dealt by, if their a
 BROADCAST_QUERIES = 50_000
 WIDE = 32  # dimensions
 TEXTS, TEXT_QUERIES, TEXT_TASK = (256, 4096), 1024, 64_000_000  # ENTRIES (least and most), QUERIES and TASK of a scan of texts
+FEW_PAIRS = 1 << 20  # of texts: the JVM compares them before Python workers would have started
 
 
 def suits(os: ObjectSet) -> bool:
@@ -86,6 +87,8 @@ def _texts(os: ObjectSet, full: DataFrame, asked: DataFrame, r: float | None, m:
     """Every text meets every query, shares of the texts against blocks of the queries."""
     size, longest = os.df.agg(F.count(F.lit(1)), F.max(F.length("payload"))).first()
     n, longest_q = asked.agg(F.count(F.lit(1)), F.max(F.length("q"))).first()
+    if size * n <= FEW_PAIRS:
+        return _tested(os, full, asked, r, None, m)
     cap = F.lit(edit_blocks.LONGEST)
     cores = os.df.sparkSession.sparkContext.defaultParallelism
     units = max(-(-size // TEXTS[1]), min(4 * cores, -(-size // TEXTS[0])), 1)

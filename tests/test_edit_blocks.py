@@ -7,7 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from focal.functions.metrics import get
-from focal.operators import coords, edit_blocks, foci, scan
+from focal.operators import blocks, coords, edit_blocks, foci, scan
 from focal.plans import queries
 from focal.sources import datasets as D
 
@@ -34,7 +34,8 @@ def test_distances_over_several_machine_words():
 
 
 @pytest.mark.parametrize("kind", ["string", "long"])
-def test_words_are_scanned_in_blocks(spark, kind):
+def test_words_are_scanned_in_blocks(spark, monkeypatch, kind):
+    monkeypatch.setattr(blocks, "FEW_PAIRS", 0)
     rnd = random.Random(5)
     texts = list({"".join(rnd.choice("abcd") for _ in range(rnd.randint(0, 24))) for _ in range(150)}) + ["ab" * 140, "ab" * 140 + "c", "b" + "ab" * 127]
     rows = [(t if kind == "string" else i, t) for i, t in enumerate(texts)] + [("none" if kind == "string" else -1, None)]
@@ -49,7 +50,8 @@ def test_words_are_scanned_in_blocks(spark, kind):
         assert "MapInArrow" in plan and "cell1" not in plan
 
 
-def test_urls_with_a_wide_radius_are_measured_in_blocks(spark, tmp_path):
+def test_urls_with_a_wide_radius_are_measured_in_blocks(spark, monkeypatch, tmp_path):
+    monkeypatch.setattr(blocks, "FEW_PAIRS", 0)
     rnd = random.Random(6)
     urls = [(i, "https://" + "".join(rnd.choice("abcdef-/") for _ in range(rnd.randint(20, 70)))) for i in range(120)] + [(120, None)]
     spark.createDataFrame(urls, "page_id long, url string").coalesce(1).write.parquet(f"{tmp_path}/pages.parquet")
