@@ -5,12 +5,16 @@ Vectors of many dimensions (``suits``) are tested block against block: entries o
 whose distances are a matrix product; pairs that it leaves near the radius are measured
 exactly. Texts under the edit distance are scanned block against block too
 (``edit_blocks.py``; few pairs, and texts of more than ``LONGEST`` characters, pair by pair). All other
-objects are tested pair by pair in the JVM, where a bound on the distance comes first.
+objects are tested pair by pair in the JVM, where a bound on the distance comes first; scans
+of vectors of few dimensions meet queries by cells of their own coordinates, which differ by
+no more than the distance (L-infinity skips nulls and is left out), others by cells of their distances to foci.
 No way moves a row for every candidate.
 """
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
@@ -25,7 +29,9 @@ QUERIES = 256  # of a block
 PAIRS = 16_384  # measured at once
 TASK = 4_000_000  # pairs of a task, as far as the number of tasks goes: its rows make one Arrow batch
 AXES, CELLS = 3, 8  # foci whose cells a scan of a batch is dealt by, if their axis is that many radii long
+GRID_DIM, GRID_AXES = 8, 4  # vectors of at most so many dimensions are dealt by cells of so many of them
 BROADCAST_QUERIES = 50_000
+BROADCAST_CELLS = 1_000  # queries, each in up to 81 cells
 WIDE = 32  # dimensions
 TEXTS, TEXT_QUERIES, TEXT_TASK = (256, 4096), 1024, 64_000_000  # ENTRIES (least and most), QUERIES and TASK of a scan of texts
 FEW_PAIRS = 1 << 20  # of texts: the JVM compares them before Python workers would have started
@@ -42,9 +48,9 @@ def search(os: ObjectSet, asked: DataFrame, r: float | None = None, entries: Dat
     unit's representative), tested against dq of a hit, where there is one. Without hits every query meets every entry.
     """
     if suits(os):
-        return _blocks(os, asked, entries, hits, m, mode)
+        return _blocks(os, asked, None if entries is None else entries.drop("payload"), hits, m, mode)
     objects = os.df.select("oid", "payload")
-    full = objects if entries is None else entries.join(objects, "oid")
+    full = objects if entries is None else entries if "payload" in entries.columns else entries.join(objects, "oid")
     if hits is None and os.metric.name == "edit":
         return _texts(os, full, asked, r, m)
     return _tested(os, full, asked, r, hits, m)
@@ -55,7 +61,9 @@ def _tested(os: ObjectSet, full: DataFrame, asked: DataFrame, r: float | None, h
     cond = in_ball(None, F.col("r"), s, m) if m else F.lit(True)
     if hits is None:
         tasks = 4 * os.df.sparkSession.sparkContext.defaultParallelism
-        met = _by_cells(full, asked, r, m, cond) if r and m and os.metric.name != "edit" else None
+        met = _by_attributes(os, full, asked, r, cond) if r and os.dim is not None and os.dim <= GRID_DIM and os.metric.options.get("p", math.inf) < math.inf else None
+        if met is None and r and m and os.metric.name != "edit":
+            met = _by_cells(full, asked, r, m, cond)
         met = full.repartition(tasks).join(F.broadcast(asked), cond) if met is None else met
     else:
         if "dq" in hits.columns:
@@ -83,6 +91,25 @@ def _by_cells(full: DataFrame, asked: DataFrame, r: float, m: int, cond: Column)
     return near.join(far, [f"cell{j}" for j in axes]).where(cond)
 
 
+def _by_attributes(os: ObjectSet, full: DataFrame, asked: DataFrame, r: float, cond: Column) -> DataFrame | None:
+    """Entries met with queries by equal cells of the axes that are longest against the radius; None where none is long enough."""
+    at = [F.get("payload", F.lit(k)) for k in range(os.dim)]
+    ends = full.agg(*(f(x).alias(f"{n}{k}") for k, x in enumerate(at) for f, n in ((F.min, "lo"), (F.max, "hi")))).first()
+    length = {k: ends[f"hi{k}"] - ends[f"lo{k}"] for k in range(os.dim) if ends[f"lo{k}"] is not None}
+    axes = sorted((k for k, x in length.items() if x >= CELLS * r), key=lambda k: -length[k])[:GRID_AXES]
+    if not axes:
+        return None
+    reach = r + 2e-9 * max(1.0, r)  # at least the radius with its slack
+    cell = lambda c: F.floor(c / reach)
+    far, names = asked, [f"cell{i + 1}" for i in range(len(axes))]
+    for name, k in zip(names, axes):
+        y = F.get("q", F.lit(k))
+        far = far.withColumn(name, F.explode(F.sequence(cell(y - reach), cell(y + reach))))
+    near = full.select("*", *(cell(at[k]).alias(name) for name, k in zip(names, axes)))
+    few = asked.limit(BROADCAST_CELLS + 1).count() <= BROADCAST_CELLS
+    return near.join(F.broadcast(far) if few else far.hint("shuffle_hash"), names).where(cond)
+
+
 def _texts(os: ObjectSet, full: DataFrame, asked: DataFrame, r: float | None, m: int) -> DataFrame:
     """Every text meets every query, shares of the texts against blocks of the queries."""
     size, longest = os.df.agg(F.count(F.lit(1)), F.max(F.length("payload"))).first()

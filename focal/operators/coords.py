@@ -27,6 +27,11 @@ class Coordinates:
     def names(self) -> list[str]:
         return [f"c{j + 1}" for j in range(self.base.m)]
 
+    @property
+    def payload(self) -> tuple[str, ...]:
+        """The payload, if it was kept: a scan needs no join with the objects then."""
+        return ("payload",) if "payload" in self.df.columns else ()
+
     def stored(self, path: str | None = None) -> Coordinates:
         return Coordinates(saved(self.df, path), self.os, self.base)
 
@@ -47,9 +52,9 @@ def of_query(os: ObjectSet, base: FociBase, queries: DataFrame) -> DataFrame:
 
 def insert(coords: Coordinates, new: ObjectSet) -> Coordinates:
     """Objects arrive: their coordinates are computed with the same foci and appended."""
-    more = compute(new, coords.base)
+    more = compute(new, coords.base, coords.payload)
     os = ObjectSet(coords.os.df.select("oid", "payload").unionByName(new.df.select("oid", "payload")), coords.os.metric, coords.os.dim)
-    return Coordinates(coords.df.select("oid", *coords.names).unionByName(more.df), os, coords.base)
+    return Coordinates(coords.df.select("oid", *coords.payload, *coords.names).unionByName(more.df), os, coords.base)
 
 
 def delete(coords: Coordinates, gone: DataFrame) -> Coordinates:
@@ -60,7 +65,7 @@ def delete(coords: Coordinates, gone: DataFrame) -> Coordinates:
 
 def rebase(coords: Coordinates, base: FociBase) -> Coordinates:
     """Another foci base: coordinates are recomputed, the access methods don't notice."""
-    return compute(coords.os, base)
+    return compute(coords.os, base, coords.payload)
 
 
 def of_collection(coords: Coordinates, by: list[str]) -> DataFrame:
@@ -98,7 +103,7 @@ def _extreme(f, parts: list[Column]) -> Column:
 def shrinkage(coords: Coordinates, queries: DataFrame, r: float) -> DataFrame:
     """(m, qid, candidates, answers, false_alarms) for every number of foci 1..m: the region never grows."""
     asked = F.broadcast(of_query(coords.os, coords.base, queries))
-    full = coords.df.join(coords.os.df.select("oid", "payload"), "oid")
+    full = coords.df.select("oid", *coords.names).join(coords.os.df.select("oid", "payload"), "oid")
     flags = [in_ball(coords.base, r, coords.os.metric.slack(r), k + 1).cast("int").alias(f"k{k + 1}") for k in range(coords.base.m)]
     hit = (coords.os.distance(F.col("payload"), F.col("q")) <= r).cast("int").alias("hit")
     per = full.join(asked).select("qid", hit, *flags).groupBy("qid").agg(F.sum("hit").alias("answers"), *(F.sum(f"k{k + 1}").alias(f"k{k + 1}") for k in range(coords.base.m)))

@@ -98,7 +98,7 @@ def candidates(coords: Coordinates, queries: DataFrame) -> DataFrame:
 def focal_range(coords: Coordinates, queries: DataFrame, r: float | None = None) -> Search:
     asked = with_radius(queries, r)
     pairs = candidates(coords, asked)
-    rows = blocks.search(coords.os, of_query(coords.os, coords.base, asked), r, coords.df.select("oid", *coords.names), m=coords.base.m)
+    rows = blocks.search(coords.os, of_query(coords.os, coords.base, asked), r, coords.df.select("oid", *coords.names, *coords.payload), m=coords.base.m)
     return Search(rows, pairs, coords.base.m)
 
 
