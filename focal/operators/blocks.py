@@ -8,7 +8,7 @@ exactly. Texts under the edit distance are scanned block against block too
 objects are tested pair by pair in the JVM, where a bound on the distance comes first; scans
 of vectors of few dimensions meet queries by cells of their own coordinates, which differ by
 no more than the distance (L-infinity skips nulls and is left out), others by cells of their distances to foci.
-No way moves a row for every candidate.
+Sets within a Jaccard distance under 1 meet by the rarest elements of the query, one of which they must hold. No way moves a row for every candidate.
 """
 
 from __future__ import annotations
@@ -17,10 +17,11 @@ import math
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..sources.datasets import ObjectSet
+from ..sources.store import saved
 from . import edit_blocks
 from .coords import in_ball, slack_of
 
@@ -32,6 +33,7 @@ AXES, CELLS = 3, 8  # foci whose cells a scan of a batch is dealt by, if their a
 GRID_DIM, GRID_AXES = 8, 4  # vectors of at most so many dimensions are dealt by cells of so many of them
 BROADCAST_QUERIES = 50_000
 BROADCAST_CELLS = 1_000  # queries, each in up to 81 cells
+BROADCAST_PAIRS = 1_000_000  # of an id and an element, or of two ids
 WIDE = 32  # dimensions
 TEXTS, TEXT_QUERIES, TEXT_TASK = (256, 4096), 1024, 64_000_000  # ENTRIES (least and most), QUERIES and TASK of a scan of texts
 FEW_PAIRS = 1 << 20  # of texts: the JVM compares them before Python workers would have started
@@ -62,6 +64,8 @@ def _tested(os: ObjectSet, full: DataFrame, asked: DataFrame, r: float | None, h
     if hits is None:
         tasks = 4 * os.df.sparkSession.sparkContext.defaultParallelism
         met = _by_attributes(os, full, asked, r, cond) if r and os.dim is not None and os.dim <= GRID_DIM and os.metric.options.get("p", math.inf) < math.inf else None
+        if r is not None and r < 1 and os.metric.name == "jaccard":
+            met = _by_elements(full, asked, r, cond)
         if met is None and r and m and os.metric.name != "edit":
             met = _by_cells(full, asked, r, m, cond)
         met = full.repartition(tasks).join(F.broadcast(asked), cond) if met is None else met
@@ -91,6 +95,25 @@ def _by_cells(full: DataFrame, asked: DataFrame, r: float, m: int, cond: Column)
     return near.join(far, [f"cell{j}" for j in axes]).where(cond)
 
 
+def _by_elements(full: DataFrame, asked: DataFrame, r: float, cond: Column) -> DataFrame:
+    """Sets met with queries that share enough elements: at least (1 - r) of the query's, so one of all but that many, less one.
+
+    The elements taken are those that fewest queries have. Elements meet by hash, an equal one only adds a pair to test;
+    empty sets have an element of their own.
+    """
+    marks = lambda s: F.when(F.size(s) == 0, F.array(F.lit(0).cast("long"))).otherwise(F.array_distinct(F.transform(s, lambda x: F.xxhash64(x))))
+    small = lambda pairs: F.broadcast(pairs) if pairs.limit(BROADCAST_PAIRS + 1).count() <= BROADCAST_PAIRS else pairs
+    n = F.size(F.array_distinct("q"))
+    take = F.greatest(F.lit(1), n + 1 - F.greatest(F.lit(1), F.ceil(n * (1 - r) - 1e-6)))
+    asked = saved(asked.withColumn("take", take))  # nor are distances to the foci computed again for every element or pair
+    each = asked.select("qid", "take", F.explode(marks(F.col("q"))).alias("mark"))
+    rank = F.row_number().over(Window.partitionBy("qid").orderBy("heard", "mark"))
+    heard = each.groupBy("mark").agg(F.count(F.lit(1)).alias("heard"))
+    rare = saved(each.join(heard, "mark").withColumn("rank", rank).where(F.col("rank") <= F.col("take")).select("qid", "mark"))
+    met = saved(full.select("oid", F.explode(marks(F.col("payload"))).alias("mark")).join(small(rare), "mark").select("qid", "oid").distinct())
+    return full.join(small(met), "oid").join(asked, "qid").where(cond)
+
+
 def _by_attributes(os: ObjectSet, full: DataFrame, asked: DataFrame, r: float, cond: Column) -> DataFrame | None:
     """Entries met with queries by equal cells of the axes that are longest against the radius; None where none is long enough."""
     at = [F.get("payload", F.lit(k)) for k in range(os.dim)]
