@@ -21,6 +21,8 @@ entry like any other.
 
 from __future__ import annotations
 
+import ctypes
+
 import numpy as np
 import pyarrow as pa
 import zstandard
@@ -39,6 +41,14 @@ CELLS = DOCS
 NO_ID = 2**63 - 1  # rows without an id: after all others, equal to none that has one
 
 
+def release() -> None:
+    """Gives freed memory back to the system: Spark keeps its workers, and what each of them holds counts beside the JVM."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # of glibc
+    if trim:
+        trim(0)
+
+
 def pack(data: bytes) -> bytes:
     return zstandard.ZstdCompressor(level=3).compress(data)
 
@@ -120,12 +130,15 @@ def by_chunk(batches, on_chunk):
                 if parts:
                     yield from on_chunk(now, answers, parts)
                 now, answers, parts = chunk, {}, []
+                release()
             if kind:
                 parts.append(data.as_py())
             else:
                 answers[block, bucket] = data.as_py()
     if parts:
         yield from on_chunk(now, answers, parts)
+    del answers, parts
+    release()
 
 
 def cell_batch(rows: list[tuple]) -> pa.RecordBatch:
@@ -197,6 +210,8 @@ def _by_node(batches, names: tuple[str, ...], on_node):
             held.append(r)
     if held:
         yield cell_batch(on_node(now, held))
+    del held
+    release()
 
 
 def _replies(held: list[dict], lengths: list[int], said: np.ndarray, rule: Rule) -> list[tuple]:

@@ -37,6 +37,7 @@ from . import vectext as V
 from .components import components, extend
 
 BLOCK = 64
+PART_BYTES = 1_000_000  # of text whose words and windows are held at once
 DIGEST = "doc_id long, rid long, n_shingles long, node long, side long"
 ACTIVE = "node long, n int, grams binary, tokens array<long>, places array<int>"
 PAIRS = "a long, b long, sure boolean"
@@ -44,6 +45,13 @@ PAIRS = "a long, b long, sure boolean"
 
 def shingles(raw: np.ndarray, offsets: np.ndarray, width: int) -> list[np.ndarray]:
     """Sorted distinct shingle hashes of every text."""
+    out = []
+    for a, b in V.row_slices(np.diff(offsets), PART_BYTES):
+        out += _shingles(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], width)
+    return out
+
+
+def _shingles(raw: np.ndarray, offsets: np.ndarray, width: int) -> list[np.ndarray]:
     starts, ends, first = V.split_words(raw, offsets)
     h = V.word_hashes(V.LOWER[raw], starts, ends)
     wide = V.window_hashes(h, width)
@@ -78,6 +86,8 @@ def _digest(width: int):
                 sets = shingles(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], width)
                 one, two = set_hash(sets)
                 yield pa.RecordBatch.from_arrays([batch.column(0)[a:b], batch.column(2)[a:b], pa.array([len(s) for s in sets], pa.int64()), pa.array(one.view(np.int64)), pa.array(two.view(np.int64))], names=["doc_id", "rid", "n_shingles", "node", "side"])
+                del sets
+            C.release()
 
     return run
 
@@ -105,6 +115,8 @@ def _to_chunks(width: int, chunks: int):
                     data = b"".join(raw[offsets[a + i] : offsets[a + i + 1]].tobytes() for i in at.tolist())
                     rows.append((c, 1, 0, 0, None, C.pack_docs(ids[a + at], offsets[a + at + 1] - offsets[a + at], data, node[at])))
                 yield C.cell_batch(rows)
+                del rows
+            C.release()
 
     return run
 
