@@ -15,28 +15,34 @@ STRIDE = 8  # words compared at once where lines have agreed for one
 CELLS = 1 << 17  # points of the pairs measured together
 COUNTED = 100  # edits allowed from which counters are looked at first
 GATHER = 1 << 11  # pairs whose counters are compared together
+ENDS = 2  # signs that end texts
 
 _ONE = np.uint64(1)
 
 
 class Lines:
-    """Texts, each as small integers of one width, in one buffer."""
+    """Texts, each as small integers of one width, in one buffer and, as partners, in another: a text ends with a sign
+    of its buffer's own that no other place has, so texts that are slid along each other stop at the end of either."""
 
     def __init__(self, texts: list[str]):
-        code = np.frombuffer("".join(texts).encode("utf-32-le", "surrogatepass"), np.uint32)
+        code = np.frombuffer("".join(t + "\0" for t in texts).encode("utf-32-le", "surrogatepass"), np.uint32)
         self.size = np.array([len(t) for t in texts], np.int64)
-        self.begin = np.cumsum(self.size) - self.size
-        if len(code) and int(code.max()) > 255:
+        self.begin = np.cumsum(self.size + 1) - self.size - 1
+        if len(code) and int(code.max()) > 255 - ENDS:
             known = np.unique(code)
-            code = np.searchsorted(known, code) if len(known) <= 1 << 16 else code
-        top = int(code.max()) if len(code) else 0
+            code = np.searchsorted(known, code) if len(known) <= (1 << 16) - ENDS else code
+        top, n = int(code.max()) + ENDS if len(code) else ENDS, len(code)
         kind = np.uint8 if top < 1 << 8 else np.uint16 if top < 1 << 16 else np.uint32
         self.shift = {np.uint8: 3, np.uint16: 4, np.uint32: 5}[kind]
         width = np.dtype(kind).itemsize
-        self.buffer = np.zeros(len(code) + 8 * STRIDE, kind)
-        self.buffer[: len(code)] = code
-        self.eight = np.ndarray((len(code) + 1,), "<u8", self.buffer, 0, (width,))
-        self.strides = np.ndarray((len(code) + 1, STRIDE), "<u8", self.buffer, 0, (width, 8))
+        self.buffer = np.zeros(n + 8 * STRIDE, kind)
+        self.buffer[:n] = code
+        self.buffer[:n] += kind(ENDS)
+        self.buffer[self.begin + self.size] = 0
+        self.partner = self.buffer.copy()
+        self.partner[self.begin + self.size] = 1
+        self.eight, self.other = (np.ndarray((n + 1,), "<u8", x, 0, (width,)) for x in (self.buffer, self.partner))
+        self.strides, self.others = (np.ndarray((n + 1, STRIDE), "<u8", x, 0, (width, 8)) for x in (self.buffer, self.partner))
 
     def _counts(self, some: np.ndarray) -> np.ndarray:
         """How often each class of neighbouring characters occurs in each of some lines."""
@@ -74,23 +80,21 @@ class Lines:
             s += n
         return out
 
-    def _slide(self, x: np.ndarray, y: np.ndarray, room: np.ndarray) -> np.ndarray:
-        """How many characters agree from buffer places x and y on, room at most."""
-        eight, strides, shift, lanes = self.eight, self.strides, self.shift, 64 >> self.shift
-        # most points end where they are
-        at = np.flatnonzero((self.buffer[x] == self.buffer[y]) & (room > 0))
-        apart = eight[x[at]] ^ eight[y[at]]
-        got = np.zeros(len(x), room.dtype)
-        got[at] = np.minimum(np.bitwise_count((apart & (~apart + _ONE)) - _ONE) >> shift, room[at])
-        at = at[(apart == 0) & (room[at] > lanes)]
+    def _slide(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        """How many characters agree from buffer places x and partner places y on."""
+        shift, lanes = self.shift, 64 >> self.shift
+        got = np.zeros(len(x), np.int32)
+        at = np.flatnonzero(self.buffer.take(x) == self.partner.take(y))  # most points end where they are
+        apart = self.eight[x[at]] ^ self.other[y[at]]
+        got[at] = np.bitwise_count((apart & (~apart + _ONE)) - _ONE) >> shift
+        at = at[apart == 0]
         while len(at):
             done = got[at]
-            apart = strides[x[at] + done] ^ strides[y[at] + done]
+            apart = self.strides[x[at] + done] ^ self.others[y[at] + done]
             first = (apart != 0).argmax(1)
             word = apart[np.arange(len(at)), first]
-            same = np.where(word == 0, STRIDE * lanes, first * lanes + (np.bitwise_count((word & (~word + _ONE)) - _ONE) >> shift))
-            got[at] = done + np.minimum(same, room[at] - done)
-            at = at[(word == 0) & (got[at] < room[at])]
+            got[at] = done + np.where(word == 0, STRIDE * lanes, first * lanes + (np.bitwise_count((word & (~word + _ONE)) - _ONE) >> shift))
+            at = at[word == 0]
         return got
 
     def _reached(self, a: np.ndarray, b: np.ndarray, most: np.ndarray) -> np.ndarray:
@@ -99,25 +103,25 @@ class Lines:
         last = n - m
         mid = top + 1
         far = np.full((len(a), 2 * top + 3), -(1 << 30), np.int32)
-        far[:, mid] = self._slide(x, y, np.minimum(m, n))
+        far[:, mid] = self._slide(x, y)
+        roof = np.minimum(m[:, None], n[:, None] - np.arange(-mid, mid + 1, dtype=np.int32))
         for e in range(top + 1):
             if e:
                 low, high = max(-e, int((last - most).min()) + e), min(e, int((last + most).max()) - e)
                 if low <= high:
-                    c = slice(mid + low, mid + high + 1)
-                    d = np.arange(low, high + 1, dtype=np.int32)
-                    new = np.maximum(far[:, c] + 1, far[:, mid + low - 1 : mid + high])
-                    new = np.maximum(new, far[:, mid + low + 1 : mid + high + 2] + 1)
-                    new = np.minimum(new, np.minimum(m[:, None], n[:, None] - d))
-                    room = np.where(new < 0, 0, np.minimum(m[:, None], n[:, None] - d) - new)
-                    new += self._slide((x[:, None] + new).ravel(), (y[:, None] + (new + d)).ravel(), room.ravel()).reshape(new.shape)
-                    far[:, c] = new
-            there = far[np.arange(len(rows)), mid + last] >= m
+                    p, q = mid + low, mid + high + 1
+                    new = np.maximum(far[:, p:q], far[:, p + 1 : q + 1])
+                    new += 1
+                    np.maximum(new, far[:, p - 1 : q - 1], out=new)
+                    np.minimum(new, roof[:, p:q], out=new)
+                    new += self._slide((x[:, None] + new).ravel(), (y[:, None] + np.arange(low, high + 1) + new).ravel()).reshape(new.shape)
+                    far[:, p:q] = new
+            there = (far[np.arange(len(rows)), mid + last] >= m) & (most >= e)
+            out[rows[there]] = True
             over = there | (most <= e)
-            if over.any():
-                out[rows[there]] = True
+            if over.all():
+                break
+            if 8 * np.count_nonzero(over) >= len(over):
                 keep = ~over
-                rows, x, y, m, n, last, most, far = rows[keep], x[keep], y[keep], m[keep], n[keep], last[keep], most[keep], far[keep]
-                if not len(rows):
-                    break
+                rows, x, y, m, n, last, most, far, roof = rows[keep], x[keep], y[keep], m[keep], n[keep], last[keep], most[keep], far[keep], roof[keep]
         return out

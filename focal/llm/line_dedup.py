@@ -60,6 +60,8 @@ INFO = 4  # bytes beyond two a word
 WIDE = 24  # a longer word (scripts without spaces) stands for a quarter of its GRAM-byte grams
 GRAM = 9
 RUN = 8
+PART_BYTES = 1_000_000  # of text whose lines are taken apart at once
+PAIR_BYTES = 8_000_000  # of lines that are measured together
 BUCKETS, BUCKET_BYTES = (256, 4096), 1 << 25  # of keys: least and most, and bytes of text for each
 TRIED = 4096  # pairs of long runs measured between two looks at their components
 TOGETHER = 8192  # rows of long runs whose pairs are measured together
@@ -71,7 +73,6 @@ WORD = r"[^\x09-\x0D\x20-\x2F\x3A-\x40\x5B-\x60\x7B-\x7E]"
 LINES = "doc_id long, rid long, line int, node long, data binary"
 CELLS = "bucket int, data binary"
 PAIRS = "a long, b long, key long, sim long, chars int"
-_LANES = np.uint64(0x0101010101010101)
 
 _NORMAL = V.LOWER.copy()
 for _c in range(33, 127):
@@ -140,20 +141,26 @@ def blocks(tiers: np.ndarray) -> np.ndarray:
 
 def _sim_hash(h: np.ndarray, first: np.ndarray) -> np.ndarray:
     """SimHash of every run of hashes; runs begin at first."""
-    count = np.diff(np.append(first, len(h)))
-    # lanes of eight bits hold up to 255 votes: larger runs are added up in parts
-    parts = -(-count // 255)
-    whole = bool((parts == 1).all())
-    at = np.cumsum(parts) - parts
-    cuts = first if whole else np.repeat(first - 255 * at, parts) + 255 * np.arange(int(parts.sum()))
-    half = (count >> 1)[:, None] if not whole else (count >> 1).astype(np.uint8)[:, None]
-    sim = np.empty((len(first), 8), np.uint8)
-    for k in range(8):
-        votes = np.add.reduceat(h >> np.uint64(k) & _LANES, cuts).view(np.uint8).reshape(-1, 8)
-        if not whole:
-            votes = np.add.reduceat(votes.astype(np.int32), at, axis=0)
-        sim[:, k] = np.packbits(votes > half, axis=1)[:, 0]
-    return sim.view(np.uint64)[:, 0]
+    edge = np.append(first, len(h))
+    count, sim = np.diff(edge), np.zeros(len(first), np.uint64)
+    for lane, least, most in ((8, 0, 1 << 7), (16, 1 << 7, 1 << 15), (32, 1 << 15, 1 << 31)):
+        some = np.flatnonzero((count >= least) & (count < most))
+        if not len(some):
+            continue
+        one = np.uint64(sum(1 << i for i in range(0, 64, lane)))
+        n, of = count[some], h
+        if len(some) < len(first):  # the hashes of these runs alone
+            of = h[np.repeat(first[some] - np.cumsum(n) + n, n) + np.arange(int(n.sum()))]
+        at = np.append(0, np.cumsum(n))
+        # a lane holds the votes of one bit, up to half its range: with what half the run lacks of it, its top bit is the majority
+        lack = (most - 1 - (n >> 1)).astype(np.uint64) * one
+        total, bits = np.zeros(len(of) + 1, np.uint64), np.zeros(len(some), np.uint64)
+        for k in range(lane):
+            np.cumsum(of >> np.uint64(k) & one, out=total[1:])  # sums may run over: their differences are right
+            votes = total[at]
+            bits |= ((votes[1:] - votes[:-1] + lack) >> np.uint64(lane - 1) & one) << np.uint64(k)
+        sim[some] = bits
+    return sim
 
 
 def signatures(line: np.ndarray, h: np.ndarray, size: np.ndarray, tiers: np.ndarray, deal: int = 0, sketch: bool = False):
@@ -276,33 +283,40 @@ def _cells(buckets: int):
 
 
 def _lines(batches):
-    """Rows of lines (data null), and one row a slice (all else null) with the keys of its lines."""
+    """Rows of lines (data null), and one row a slice (all else null, line its bytes of text) with the keys of its lines."""
     seen: set[int] = set()
     names = ["doc_id", "rid", "line", "node", "data"]
     for batch in batches:
         ids, rids = (batch.column(k).to_numpy() for k in (0, 1))
         raw, offsets = V.text_bytes(batch.column(2))
         for a, b in V.row_slices(np.diff(offsets), C.SLICE_BYTES):
-            table = line_table(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a])
-            if table is None:
-                continue
-            row, line, node, chars = table[:4]
-            # a line repeated in the task is dealt once
-            fresh = np.zeros(len(node), bool)
-            one, where = np.unique(node, return_index=True)
-            new = np.array([x not in seen for x in one.tolist()], bool)
-            fresh[where[new]] = True
-            if len(seen) > SEEN:
-                seen.clear()
-            seen.update(one[new].tolist())
-            cols = [pa.array(ids[a:b][row]), pa.array(rids[a:b][row]), pa.array(line.astype(np.int32)), pa.array(node.view(np.int64)), pa.nulls(len(node), pa.binary())]
-            yield pa.RecordBatch.from_arrays(cols, names=names)
-            of, key, sims, flats = line_keys(table, fresh)
-            if len(of):
-                some, count = np.unique(of, return_counts=True)
-                data = _packed(node[some], sims[some], flats[some], chars[some].astype(np.int32), count.astype(np.int32), key)
-                cols = [pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int32()), pa.nulls(1, pa.int64()), pa.array([data], pa.binary())]
+            dealt = []
+            for c, d in V.row_slices(np.diff(offsets[a : b + 1]), PART_BYTES):
+                c, d = a + c, a + d
+                table = line_table(raw[offsets[c] : offsets[d]], offsets[c : d + 1] - offsets[c])
+                if table is None:
+                    continue
+                row, line, node, chars = table[:4]
+                # a line repeated in the task is dealt once
+                fresh = np.zeros(len(node), bool)
+                one, where = np.unique(node, return_index=True)
+                new = np.array([x not in seen for x in one.tolist()], bool)
+                fresh[where[new]] = True
+                if len(seen) > SEEN:
+                    seen.clear()
+                seen.update(one[new].tolist())
+                cols = [pa.array(ids[c:d][row]), pa.array(rids[c:d][row]), pa.array(line.astype(np.int32)), pa.array(node.view(np.int64)), pa.nulls(len(node), pa.binary())]
+                yield pa.RecordBatch.from_arrays(cols, names=names)
+                of, key, sims, flats = line_keys(table, fresh)
+                if len(of):
+                    some, count = np.unique(of, return_counts=True)
+                    dealt.append((node[some], sims[some], flats[some], chars[some].astype(np.int32), count.astype(np.int32), key))
+            if dealt:
+                data = _packed(*(np.concatenate(x) for x in zip(*dealt)))
+                cols = [pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.array([offsets[b] - offsets[a]], pa.int32()), pa.nulls(1, pa.int64()), pa.array([data], pa.binary())]
                 yield pa.RecordBatch.from_arrays(cols, names=names)
+                del data, cols
+        C.release()
 
 
 def _near(x: np.ndarray, y: np.ndarray, key: np.ndarray, m: np.ndarray, n: np.ndarray) -> np.ndarray:
@@ -386,6 +400,7 @@ def _candidates(batches):
             held.append(data)
     if held:
         yield from of_bucket(now, held)
+    C.release()
 
 
 def _most(lines: Lines, a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -447,6 +462,7 @@ def _cross(batches):
             held.append(r)
     if held:
         yield from work(held)
+    C.release()
 
 
 def _texts(ends: DataFrame, nodes: DataFrame, rows: DataFrame) -> DataFrame:
@@ -470,9 +486,8 @@ def _wanted(batches):
         yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array(out, pa.string())], names=["node", "line_text"])
 
 
-def _verified(pairs: DataFrame, nodes: DataFrame, rows: DataFrame) -> DataFrame:
-    """Pairs whose lines reach the edit similarity; texts are fetched only for lines that occur in pairs."""
-    texts = _texts(pairs.select(F.explode(F.array("a", "b")).alias("p_node")).distinct(), nodes, rows)
+def _verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+    """Pairs whose lines reach the edit similarity."""
     x = texts.select(F.col("node").alias("a"), F.col("line_text").alias("x"))
     y = texts.select(F.col("node").alias("b"), F.col("line_text").alias("y"))
     return pairs.join(x, "a").join(y, "b").select("a", "b", "x", "y").mapInArrow(_similar, "a long, b long")
@@ -480,11 +495,14 @@ def _verified(pairs: DataFrame, nodes: DataFrame, rows: DataFrame) -> DataFrame:
 
 def _similar(batches):
     for batch in batches:
-        n = batch.num_rows
-        if n:
-            lines, a = Lines(batch.column(2).to_pylist() + batch.column(3).to_pylist()), np.arange(n)
+        length = sum(np.diff(V.text_bytes(batch.column(k))[1]) for k in (2, 3))
+        for s, t in V.row_slices(length, PAIR_BYTES):
+            n, part = t - s, batch.slice(s, t - s)
+            lines, a = Lines(part.column(2).to_pylist() + part.column(3).to_pylist()), np.arange(n)
             keep = pa.array(lines.within(a, a + n, _most(lines, a, a + n)))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(keep)
+            yield pa.RecordBatch.from_arrays([part.column(0), part.column(1)], names=["a", "b"]).filter(keep)
+            del lines
+        C.release()
 
 
 def _replaced(x: str, y: str) -> int:
@@ -533,21 +551,23 @@ def identified(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 def removals(rows: DataFrame) -> DataFrame:
     """rows (id, rid, text) -> (g_id, g_rid, gone array<int>): the lines to take out of each document."""
-    size = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     dealt = C.saved(rows.mapInArrow(_lines, LINES))
-    lines = dealt.where("data is null").select("doc_id", "rid", "line", "node")
+    size = dealt.where("doc_id is null").agg(F.sum("line")).first()[0] or 0
+    lines = dealt.where("doc_id is not null").select("doc_id", "rid", "line", "node")
     nodes = C.saved(lines.groupBy("node").agg(F.min(F.struct("doc_id", "rid", "line")).alias("first"), F.count(F.lit(1)).alias("n")))
     buckets = min(max(size // BUCKET_BYTES, BUCKETS[0]), BUCKETS[1])
-    cells = dealt.where("data is not null").select("data").mapInArrow(_cells(buckets), CELLS).repartition("bucket").sortWithinPartitions("bucket")
+    cells = dealt.where("doc_id is null").select("data").mapInArrow(_cells(buckets), CELLS).repartition("bucket").sortWithinPartitions("bucket")
     found = C.saved(cells.mapInArrow(_candidates, PAIRS))
     pairs = C.saved(found.where("key is null").select("a", "b").distinct())
-    groups = components(C.saved(_verified(pairs, nodes, rows)))
     long_runs = found.where("key is not null").select("key", "sim", F.col("a").alias("node"), "chars")
+    # texts of all lines that are compared, in one reading of the documents
+    ends = pairs.select(F.explode(F.array("a", "b")).alias("p_node")).union(long_runs.select("node")).distinct()
+    texts = _texts(ends, nodes, rows)
+    groups = components(C.saved(_verified(pairs, texts)))
     if long_runs.limit(1).count():
         known = long_runs.join(groups, "node", "left").select("key", "sim", "node", F.coalesce("comp", "node").alias("comp"), "chars")
         open_ = C.saved(known.join(known.groupBy("key").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("c0 <> c1").select("key"), "key", "left_semi"))
         if open_.limit(1).count():
-            texts = _texts(open_.select(F.col("node").alias("p_node")).distinct(), nodes, rows)
             met = open_.join(texts, "node").select("key", "sim", "node", "comp", "chars", "line_text")
             more = C.saved(met.repartition("key").sortWithinPartitions("key").mapInArrow(_cross, "a long, b long"))
             groups = extend(groups, more)
@@ -589,4 +609,6 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 def op10_line_dedup(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
     done = dedup_lines(docs, count_col="n_removed")
-    return done.select("doc_id", F.coalesce(F.size(F.split("text", "\n", -1)).cast("long"), F.lit(0)).alias("n_lines_left"), "n_removed", F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
+    breaks = F.octet_length("text") - F.octet_length(F.replace("text", F.lit("\n"), F.lit("")))
+    lines_left = F.coalesce(breaks.cast("long") + 1, F.lit(0))
+    return done.select("doc_id", lines_left.alias("n_lines_left"), "n_removed", F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))

@@ -18,6 +18,8 @@ SPACE = np.zeros(256, bool)
 SPACE[[9, 10, 11, 12, 13, 32]] = True
 LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
+#: Of eight bytes the first 0, 1, ..., 8.
+FIRST = np.array([(1 << 8 * k) - 1 for k in range(9)], np.uint64)
 
 
 def mix(h: np.ndarray) -> np.ndarray:
@@ -78,14 +80,12 @@ def word_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.nda
     padded[: len(raw)] = raw
     eight = np.ndarray((len(raw) + 1,), "<u8", padded, 0, (1,))
     size = ends - starts
-    h = size.astype(np.uint64) * U64(0x9E3779B97F4A7C15)
-    todo, at = np.arange(len(starts)), 0
+    # every word's first eight bytes, then those of the longer ones
+    h = mix(size.astype(np.uint64) * U64(0x9E3779B97F4A7C15) * U64(0xD6E8FEB86659FD93) ^ eight[starts] & FIRST[np.minimum(size, 8)])
+    todo, at = np.flatnonzero(size > 8), 8
     while len(todo):
         left = size[todo] - at
-        part = eight[starts[todo] + at]
-        short = left < 8
-        part[short] &= (U64(1) << (U64(8) * left[short].astype(np.uint64))) - U64(1)
-        h[todo] = mix(h[todo] * U64(0xD6E8FEB86659FD93) ^ part)
+        h[todo] = mix(h[todo] * U64(0xD6E8FEB86659FD93) ^ eight[starts[todo] + at] & FIRST[np.minimum(left, 8)])
         todo, at = todo[left > 8], at + 8
     return h
 
