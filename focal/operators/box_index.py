@@ -14,23 +14,28 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..sources.datasets import ObjectSet
-from ..sources.store import saved
+from ..sources.store import packed, saved
 from . import blocks
-from .coords import Coordinates, compute, in_ball, of_query, slack_of
+from .coords import Coordinates, bounds, compute, distances, in_ball, of_query, slack_of
 from .dimension import FractalFit
 from .foci import FociBase
 from .scan import Search, kth, ranked, refine, widened, with_radius
 from .sorted_index import knn_by_radius
 
 
-def ordered_number(frame: DataFrame, *order: str) -> DataFrame:
-    """frame plus ``number``: the global rank from 0 by order, without one task for all: ranges, then counts per range."""
-    ranges = saved(frame.repartitionByRange(*order).withColumn("__part", F.spark_partition_id()))
+LIGHT = 16  # dimensions: a distance costs less than a stored one
+
+
+def ordered_number(frame: DataFrame, *order: str, keep: list[str] | None = None) -> DataFrame:
+    """frame (or its columns keep) plus ``number``: the global rank from 0 by order, without one task for all: sorted
+    ranges, stored with each row's place, then counts per range."""
+    ranges = packed(frame.repartitionByRange(*order).sortWithinPartitions(*order).select(*(keep or frame.columns), F.monotonically_increasing_id().alias("__at")))
+    ranges = ranges.withColumn("__part", F.shiftright("__at", 33))  # the id is the partition and, in 33 bits, the place in it
     counts = ranges.groupBy("__part").agg(F.count(F.lit(1)).alias("n"))  # a row per partition
     before = F.coalesce(F.sum("n").over(Window.orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    offsets = counts.select("__part", before.alias("__before"))
-    inside = F.row_number().over(Window.partitionBy("__part").orderBy(*order)) - 1
-    return ranges.withColumn("__in", inside).join(F.broadcast(offsets), "__part").withColumn("number", F.col("__in") + F.col("__before")).drop("__in", "__before", "__part")
+    offsets = saved(counts.select("__part", before.alias("__before")))
+    inside = F.col("__at").bitwiseAND(F.lit((1 << 33) - 1))
+    return ranges.join(F.broadcast(offsets), "__part").withColumn("number", inside + F.col("__before")).drop("__at", "__before", "__part")
 
 
 def _tiles(frame: DataFrame, names: list[str], slabs: int) -> DataFrame:
@@ -39,9 +44,11 @@ def _tiles(frame: DataFrame, names: list[str], slabs: int) -> DataFrame:
     for c in names:
         if slabs < 2:
             break
-        cuts = frame.groupBy("tile").agg(F.percentile_approx(c, [i / slabs for i in range(1, slabs)], 10_000).alias("cuts"))
-        met = frame.join(F.broadcast(cuts), "tile")  # at most slabs ** 2 rows
-        frame = met.withColumn("tile", F.col("tile") * slabs + F.size(F.filter("cuts", lambda x: x < F.col(c)))).drop("cuts")
+        cuts = packed(frame.groupBy("tile").agg(F.percentile_approx(c, [i / slabs for i in range(1, slabs)], 10_000).alias("cuts")))
+        met = frame.join(F.broadcast(cuts), "tile").withColumn("__n", F.lit(0))  # at most slabs ** 2 rows
+        for bit in reversed(range((slabs - 1).bit_length())):  # how many of the ascending cuts are less, by halving
+            met = met.withColumn("__n", F.col("__n") + F.when(F.get("cuts", F.col("__n") + (1 << bit) - 1) < F.col(c), 1 << bit).otherwise(0))
+        frame = met.withColumn("tile", F.col("tile") * slabs + F.col("__n")).drop("cuts", "__n")
     return frame
 
 
@@ -65,7 +72,10 @@ def _bounds(names: list[str]) -> list[Column]:
 
 @dataclass
 class BoxIndex:
-    """entries: oid, coordinates, leaf; directory: leaf, n, lo/hi per axis, node (parent)."""
+    """entries: oid, coordinates, leaf; directory: leaf, n, lo/hi per axis, node (parent).
+
+    objects: oid, payload, leaf, where payloads are stored and coordinates follow from them.
+    """
 
     coords: Coordinates
     entries: DataFrame
@@ -74,6 +84,7 @@ class BoxIndex:
     cap: int
     fanout: int
     raw: bool = False
+    objects: DataFrame | None = None
 
     @property
     def os(self) -> ObjectSet:
@@ -115,7 +126,8 @@ class BoxIndex:
         m = 0 if self.raw else self.coords.base.m
         entries = self.entries.select("oid", F.col("leaf").alias("unit"), *([] if self.raw else self.names))
         rows = blocks.search(self.os, asked, r, entries, leaves.select(F.col("leaf").alias("unit"), "qid"), m)
-        return Search(rows, pairs.select("qid", "oid"), 0 if self.raw else self.coords.base.m, touched=leaves)
+        balls = None if self.raw else (self.coords.base.key(), bounds(self.coords.base, asked, slack_of(self.os, F.col("r"))))
+        return Search(rows, pairs.select("qid", "oid"), 0 if self.raw else self.coords.base.m, touched=leaves, balls=balls)
 
     def knn(self, queries: DataFrame, k: int, method: str = "dive", fit: FractalFit | None = None, n: int | None = None) -> Search:
         if method == "radius":
@@ -166,10 +178,21 @@ class BoxIndex:
         return saved(self.os.df.select("oid", "payload").join(self.entries.select("oid", "leaf"), "oid").repartitionByRange("leaf").sortWithinPartitions("leaf", "oid"), path)
 
     def pages(self, order: str, cap: int) -> DataFrame:
-        """(oid, page): logical pages of cap objects, in leaf order or in order of arrival (oid)."""
-        rows = self.entries.select("oid", "leaf")
-        keys = ("leaf", "oid") if order == "leaf" else ("oid",)
-        return ordered_number(rows, *keys).select("oid", F.floor(F.col("number") / cap).alias("page"))
+        """(oid, page): logical pages of cap objects, in leaf order or in order of arrival (oid).
+
+        Where payloads are stored, c1..cm come along, and the page's metadata name the foci: see page_counts."""
+        rows = self.entries.select("oid", "leaf") if self.objects is None else self.objects
+        if order == "leaf":
+            before = F.coalesce(F.sum("n").over(Window.orderBy("leaf").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+            first = F.broadcast(self.directory.select("leaf", before.alias("__before")))  # a row per leaf
+            inside = F.row_number().over(Window.partitionBy("leaf").orderBy("oid")) - 1
+            numbered = rows.withColumn("__in", inside).join(first, "leaf").withColumn("number", F.col("__in") + F.col("__before"))
+        else:
+            numbered = ordered_number(rows.drop("leaf"), "oid")
+        page = F.floor(F.col("number") / cap)
+        if self.objects is None:
+            return numbered.select("oid", page.alias("page"))
+        return numbered.select("oid", page.alias("page", metadata={"objects": cap, "foci": self.coords.base.key()}), *distances(self.os, self.coords.base))
 
     def levels(self) -> DataFrame:
         """Upper levels: (level, node, n, boxes), by fan-out until one level has at most 64 nodes."""
@@ -184,7 +207,7 @@ class BoxIndex:
             level += 1
 
 
-def _packed(frame: DataFrame, names: list[str], cap: int, order: str, n: int) -> DataFrame:
+def _packed(frame: DataFrame, names: list[str], cap: int, order: str, n: int, keep: list[str]) -> DataFrame:
     leaves = max(1, -(-n // cap))
     if order == "zorder":
         tiled = _z_key(frame, names)
@@ -192,10 +215,14 @@ def _packed(frame: DataFrame, names: list[str], cap: int, order: str, n: int) ->
         axes = min(len(names), 3)
         tiled = _tiles(frame, names[:axes], math.ceil(leaves ** (1 / axes)))
     last = names[min(3, len(names) - 1)]
-    return ordered_number(tiled, "tile", last, "oid").withColumn("leaf", F.floor(F.col("number") / cap).cast("long")).drop("tile", "number")
+    slim = tiled.select(*dict.fromkeys([*keep, "tile", last, "oid"]))
+    return ordered_number(slim, "tile", last, "oid", keep=keep).withColumn("leaf", F.floor(F.col("number") / cap).cast("long")).drop("number")
 
 
 def build(coords: Coordinates, cap: int = 256, fanout: int = 32, order: str = "str", path: str | None = None) -> BoxIndex:
+    """Payloads of few dimensions, where they come with the coordinates, are stored instead of them: they are smaller."""
+    if coords.payload and coords.os.metric.kind == "vector" and (coords.os.dim or LIGHT + 1) <= LIGHT:
+        return _index(coords, coords.df.select("oid", "payload", *coords.names), coords.names, cap, fanout, order, False, path)
     frame = saved(coords.df.select("oid", *coords.names))
     return _index(Coordinates(frame, coords.os, coords.base), frame, coords.names, cap, fanout, order, False, path)
 
@@ -210,6 +237,12 @@ def build_raw(os: ObjectSet, cap: int = 256, fanout: int = 32, order: str = "str
 
 
 def _index(coords, frame, names, cap, fanout, order, raw, path) -> BoxIndex:
-    entries = saved(_packed(frame, names, cap, order, frame.count()).repartitionByRange("leaf").sortWithinPartitions("leaf"), path)
+    light = "payload" in frame.columns
+    entries = _packed(frame, names, cap, order, frame.count(), ["oid", "payload"] if light else ["oid", *names])
+    objects = entries if light else None
+    if light:
+        entries = entries.select("oid", *distances(coords.os, coords.base), "leaf")
+    if path:
+        entries = saved(entries.repartitionByRange("leaf").sortWithinPartitions("leaf"), path)
     directory = saved(entries.groupBy("leaf").agg(F.count(F.lit(1)).alias("n"), *_bounds(names)).withColumn("node", F.floor(F.col("leaf") / fanout).cast("long")))
-    return BoxIndex(coords, entries, directory, names, cap, fanout, raw)
+    return BoxIndex(coords, entries, directory, names, cap, fanout, raw, objects)

@@ -38,16 +38,16 @@ class Coordinates:
 
 def compute(os: ObjectSet, base: FociBase, keep: tuple[str, ...] = ()) -> Coordinates:
     """One scan, no shuffle: m distances per object, foci as literals."""
-    return Coordinates(os.df.select("oid", *keep, *_distances(os, base, "payload", "c")), os, base)
+    return Coordinates(os.df.select("oid", *keep, *distances(os, base)), os, base)
 
 
-def _distances(os: ObjectSet, base: FociBase, column: str, prefix: str) -> list[Column]:
+def distances(os: ObjectSet, base: FociBase, column: str = "payload", prefix: str = "c") -> list[Column]:
     return [os.distance(F.col(column), p).alias(f"{prefix}{j + 1}") for j, p in enumerate(base.payloads)]
 
 
 def of_query(os: ObjectSet, base: FociBase, queries: DataFrame) -> DataFrame:
     """queries (qid, q, ...) plus y1..ym."""
-    return queries.select("*", *_distances(os, base, "q", "y"))
+    return queries.select("*", *distances(os, base, "q", "y"))
 
 
 def insert(coords: Coordinates, new: ObjectSet) -> Coordinates:
@@ -84,6 +84,12 @@ def in_ball(base: FociBase, r: Column | float, slack: Column | float = 0.0, m: i
     return cond
 
 
+def bounds(base: FociBase, asked: DataFrame, slack: Column) -> DataFrame:
+    """(qid, lo1.., hi1..): the bounds in_ball puts on c1..cm; asked has r and y1..ym."""
+    y = [F.col(f"y{j + 1}") for j in range(base.m)]
+    return asked.select("qid", *((x - F.col("r") - slack).alias(f"lo{j + 1}") for j, x in enumerate(y)), *((x + F.col("r") + slack).alias(f"hi{j + 1}") for j, x in enumerate(y)))
+
+
 def slack_of(os: ObjectSet, r: Column) -> Column:
     return F.lit(0.0) if os.metric.integer else 1e-9 * F.greatest(F.lit(1.0), r)
 

@@ -7,6 +7,7 @@ import time
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import page_counts
 from .coords import Coordinates
 from .foci import FociBase
 from .scan import Search
@@ -24,7 +25,10 @@ def distances(search: Search, queries: DataFrame) -> DataFrame:
 
 def pages(search: Search, page_of: DataFrame) -> DataFrame:
     """(qid, object_pages): distinct logical pages of the refined objects; page_of (oid, page)."""
-    return search.refined.join(page_of, "oid").groupBy("qid").agg(F.count_distinct("page").alias("object_pages"))
+    counted = page_counts.counts(search, page_of)
+    if counted is not None:
+        return counted
+    return search.refined.join(page_of.select("oid", "page"), "oid").groupBy("qid").agg(F.count_distinct("page").alias("object_pages"))
 
 
 def coord_pages(search: Search, queries: DataFrame, n: int, cap: int) -> DataFrame:

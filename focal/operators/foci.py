@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import hashlib
+import json
 from dataclasses import asdict, dataclass, field
 from itertools import combinations
 
@@ -43,6 +45,10 @@ class FociBase:
         kind = "string" if self.oids and isinstance(self.oids[0], str) else "long"
         return spark.createDataFrame([(i + 1, o, float(self.edge)) for i, o in enumerate(self.oids)], f"focus_no int, oid {kind}, edge double")
 
+    def key(self) -> str:
+        """Tells coordinates of one base from those of another."""
+        return hashlib.md5(json.dumps([self.metric, self.dim, self.oids, self.payloads], default=str).encode()).hexdigest()
+
     def first(self, m: int) -> FociBase:
         return FociBase(self.oids[:m], self.payloads[:m], self.metric, self.dim, self.edge, self.distances, self.rounds, self.degenerate, m)
 
@@ -61,6 +67,32 @@ def _top(frame: DataFrame, *order) -> object | None:
     return found[0] if found else None
 
 
+def _extreme(frame: DataFrame, value, most: bool) -> object | None:
+    """The row (oid, payload, d1: the value, d: rounded) of the greatest (least) value to DIGITS digits, ties by oid.
+
+    Two aggregates: only values within a digit of the extreme are rounded, and no filter computes distances once more."""
+    frame = frame.withColumn("v", value)
+    best = frame.agg((F.max if most else F.min)("v")).first()[0]
+    if best is None:
+        return None
+    near = 2 * 10.0**-DIGITS
+    within = F.col("v") >= best - near if most else F.col("v") <= best + near
+    d = F.round("v", DIGITS)
+    row = F.struct((-d if most else d).alias("key"), "oid", "payload", F.col("v").alias("d1"), d.alias("d"))
+    return frame.agg(F.min(F.when(within, row))).first()[0]
+
+
+def _is_read(frame: DataFrame) -> bool:
+    """True where the rows come straight from files: reading them again costs no more than a copy of them."""
+    plans = [frame._jdf.queryExecution().optimizedPlan()]
+    while plans:
+        plan = plans.pop()
+        if plan.nodeName() not in ("Project", "Filter", "LogicalRelation", "RelationV2"):
+            return False
+        plans += [plan.children().apply(i) for i in range(plan.children().size())]
+    return True
+
+
 def _plain(payload):
     return payload if isinstance(payload, str) else list(payload)
 
@@ -74,14 +106,18 @@ def hull(os: ObjectSet, m: int, seed: str = "seed", sample: float | None = None,
     base = FociBase([], [], os.metric.name, os.dim, wanted=m)
     # each round has new literals: beyond a few dimensions compiling an unrolled kernel costs more than it saves here
     kernel = None if os.dim is None or os.dim > 16 else os.dim
-    rows = _sampled(os, sample).persist()
+    rows = _sampled(os, sample)
+    # distances of few dimensions cost less than a copy of every object a round, which fills disks
+    light = kernel is not None and _is_read(rows)
+    if not light:
+        rows.persist()
     try:
         n = rows.count()
         if not n or m < 1:
             base.degenerate = True
             return base
         start = _top(rows, F.md5(F.concat(F.lit(seed), F.col("oid").cast("string"))), F.col("oid"))
-        far = lambda frame, d: _top(frame.withColumn("d", F.round(d, DIGITS)), F.desc("d"), F.asc("oid"))
+        far = lambda frame, d: _extreme(frame, d, True) if light else _top(frame.withColumn("d", F.round(d, DIGITS)), F.desc("d"), F.asc("oid"))
         one = far(rows, os.metric(F.col("payload"), _plain(start["payload"]), kernel))
         base.oids, base.payloads, base.distances, base.rounds = [one["oid"]], [_plain(one["payload"])], n, 1
         frame = rows.withColumn("d1", os.metric(F.col("payload"), base.payloads[0], kernel))
@@ -102,21 +138,22 @@ def hull(os: ObjectSet, m: int, seed: str = "seed", sample: float | None = None,
             if base.m >= m:
                 return base
             k = base.m
-            frame = frame.withColumn(f"d{k}", os.metric(F.col("payload"), base.payloads[-1], kernel)).persist()
-            kept.append(frame)
+            frame = frame.withColumn(f"d{k}", os.metric(F.col("payload"), base.payloads[-1], kernel))
+            if not light:
+                kept.append(frame.persist())
             base.distances += n
             base.rounds += 1
             near = F.least(*(F.col(f"d{i + 1}") for i in range(k))) if k > 1 else F.col("d1")
             open_ = frame.where(near > 0)  # copies of a focus are no distinct objects
             if score == "edge":
                 error = sum((F.abs(F.lit(base.edge) - F.col(f"d{i + 1}")) for i in range(1, k)), F.abs(F.lit(base.edge) - F.col("d1")))
-                pick = _top(open_.withColumn("e", F.round(error, DIGITS)), F.asc("e"), F.asc("oid"))
+                pick = _extreme(frame, F.when(near > 0, error), False) if light else _top(open_.withColumn("e", F.round(error, DIGITS)), F.asc("e"), F.asc("oid"))
             else:
-                pick = _top(open_.withColumn("e", F.round(near, DIGITS)), F.desc("e"), F.asc("oid"))
+                pick = _extreme(frame, F.when(near > 0, near), True) if light else _top(open_.withColumn("e", F.round(near, DIGITS)), F.desc("e"), F.asc("oid"))
             if pick is None:
                 return base
     finally:
-        for f in locals().get("kept", [rows]):
+        for f in [] if light else locals().get("kept", [rows]):
             f.unpersist()
 
 

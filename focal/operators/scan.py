@@ -18,6 +18,7 @@ class Search:
     """rows: the answer. refined (qid, oid): pairs whose distance was computed. per_query: other distances of each query.
 
     touched (qid, leaf): index leaves read, where the method has leaves.
+    balls: the key of the foci and (qid, lo1.., hi1..), where refined is every object within these bounds.
     """
 
     rows: DataFrame
@@ -25,6 +26,7 @@ class Search:
     per_query: int = 0
     nodes: DataFrame | None = None  # (qid, n): distances to node representatives
     touched: DataFrame | None = None
+    balls: tuple[str, DataFrame] | None = None
 
 
 def with_radius(queries: DataFrame, r: float | None) -> DataFrame:

@@ -28,6 +28,18 @@ def saved(frame: DataFrame, path: str | None = None) -> DataFrame:
     return spark.read.schema(frame.schema).parquet(at)
 
 
+def packed(frame: DataFrame) -> DataFrame:
+    """saved() for tables that grow with the objects: denser files, and the shuffles of the write go with it."""
+    spark, free = frame.sparkSession, "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    at, was = shared_dir(spark), frame.sparkSession.conf.get(free, None)
+    spark.conf.set(free, "true")
+    try:
+        frame.write.option("compression", "zstd").parquet(at)
+    finally:
+        spark.conf.unset(free) if was is None else spark.conf.set(free, was)
+    return spark.read.schema(frame.schema).parquet(at)
+
+
 def write_manifest(spark: SparkSession, path: str, what: dict) -> None:
     spark.createDataFrame([(json.dumps(what),)], "manifest string").coalesce(1).write.mode("overwrite").text(f"{path}/manifest")
 
